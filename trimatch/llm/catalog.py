@@ -6,12 +6,17 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from trimatch.llm import exact_dedup
+from trimatch.llm import exact_dedup, simhash, url_filter, winnowing
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_document_fingerprints": winnowing.op1_document_fingerprints,
+    "op2_url_filter": url_filter.op2_url_filter,
     "op8_exact_dedup": exact_dedup.op8_exact_dedup,
+    "op9_simhash_near_dedup": simhash.op9_simhash_near_dedup,
 }
 
 ORACLES: dict[str, str] = {
+    "op1_document_fingerprints": winnowing.op1_document_fingerprints,
+    "op2_url_filter": url_filter.op2_url_filter,
     "op8_exact_dedup": exact_dedup.ORACLE,
 }
