@@ -25,12 +25,12 @@ MAX_BLOCKS = 4096
 
 
 def _rolled(df: DataFrame, at: str, of: str, length: int, joined, name: str) -> DataFrame:
-    """Add `at`: for each start, `joined` over `length` neighbours of `of`, by doubling. joined(x, y, n): of a run and the n after it."""
+    """Add `at`: for each start, `joined` over `length` neighbours of `of`, by doubling. joined(n) joins a run with the n after it."""
     have, spans = 1, {1: of}
     while 2 * have <= length:
         a, to = spans[have], f"{name}{2 * have}"
         size = F.greatest(F.lit(0), F.size(a) - have)
-        df = df.withColumn(to, F.zip_with(F.slice(a, F.lit(1), size), F.slice(a, F.lit(have + 1), size), lambda x, y, n=have: joined(x, y, n)))
+        df = df.withColumn(to, F.zip_with(F.slice(a, F.lit(1), size), F.slice(a, F.lit(have + 1), size), joined(have)))
         have *= 2
         spans[have] = to
     present, total = spans[have], have
@@ -38,12 +38,18 @@ def _rolled(df: DataFrame, at: str, of: str, length: int, joined, name: str) ->
         while total + n <= length:
             to = f"{name}{total + n}"
             size = F.greatest(F.lit(0), F.size(of) - (total + n - 1))
-            df = df.withColumn(to, F.zip_with(F.slice(present, F.lit(1), size), F.slice(spans[n], F.lit(total + 1), size), lambda x, y, n=n: joined(x, y, n)))
+            df = df.withColumn(to, F.zip_with(F.slice(present, F.lit(1), size), F.slice(spans[n], F.lit(total + 1), size), joined(n)))
             present, total = to, total + n
     made = [c for c in {*spans.values(), present} if c != of]
     return df.withColumn(at, F.col(present)).drop(*[c for c in made if c != at])
 
 
+def _appended(n: int):
+    """The polynomial hash of a run of tokens followed by n more."""
+    shift = pow(BASE, n, PRIME)
+    return lambda x, y: (x * F.lit(shift) + y) % F.lit(PRIME)
+
+
 def winnow(df: DataFrame, text: str, out: str, *, k: int = 5, window: int = 4) -> DataFrame:
     """df with `out`: array<long> of hash * 2**32 + (2**32 - 1 - position), in order of position. Positions count tokens from 0.
 
@@ -51,11 +57,11 @@ def winnow(df: DataFrame, text: str, out: str, *, k: int = 5, window: int = 4) -
     t = f"_{out}_"
     tokens = F.regexp_extract_all(F.coalesce(F.col(text), F.lit("")), F.lit(TOKEN), F.lit(0))
     df = df.withColumn(f"{t}h", F.transform(tokens, lambda x: F.pmod(F.xxhash64(x), F.lit(PRIME))))
-    df = _rolled(df, f"{t}g", f"{t}h", k, lambda x, y, n: (x * F.lit(pow(BASE, n, PRIME)) + y) % F.lit(PRIME), f"{t}g_")
+    df = _rolled(df, f"{t}g", f"{t}h", k, _appended, f"{t}g_")
     few = F.when(F.size(f"{t}h") > 0, F.array(F.pmod(F.xxhash64(f"{t}h"), F.lit(PRIME)))).otherwise(F.array().cast("array<bigint>"))
     grams = F.when(F.size(f"{t}h") >= k, F.col(f"{t}g")).otherwise(few)
     df = df.withColumn(f"{t}p", F.transform(grams, lambda x, i: x * F.lit(LOW) + (F.lit(LOW - 1) - i))).drop(f"{t}h", f"{t}g")
-    df = _rolled(df, f"{t}m", f"{t}p", window, lambda x, y, n: F.least(x, y), f"{t}m_")
+    df = _rolled(df, f"{t}m", f"{t}p", window, lambda n: lambda x, y: F.least(x, y), f"{t}m_")
     least = F.when(F.size(f"{t}p") >= window, F.array_distinct(f"{t}m")).when(F.size(f"{t}p") > 0, F.array(F.array_min(f"{t}p")))
     return df.withColumn(out, F.coalesce(least, F.array().cast("array<bigint>"))).drop(f"{t}p", f"{t}m")
 
