@@ -116,26 +116,22 @@ def with_successor(docs: DataFrame, *, id_col: str = "doc_id", text: str = "text
     ordered by the hash of their texts; null ids come first."""
     spark = docs.sparkSession
     slim = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("text"))
+    slim = slim.withColumn("oid", F.coalesce("id", F.lit(-(1 << 63))))
     n = slim.count()
     wanted = blocks or min(MAX_BLOCKS, max(4 * int(spark.conf.get("spark.sql.shuffle.partitions")), n // 20_000))
     wanted = max(1, min(wanted, n))
     cuts: list[int] = []
     if wanted > 1:
-        row = slim.agg(F.percentile_approx("id", [i / wanted for i in range(1, wanted)], 10_000)).first()
-        cuts = sorted(set(row[0] or []))
-    placed = slim.withColumn("block", _block("id", cuts))
-    firsts = sorted((r["block"], r["first"]) for r in placed.groupBy("block").agg(F.min("id").alias("first")).collect())
+        cuts = sorted(set(slim.agg(F.percentile_approx("oid", [i / wanted for i in range(1, wanted)], 10_000)).first()[0]))
+    placed = slim.withColumn("block", _block("oid", cuts))
+    firsts = sorted((r["block"], r["first"]) for r in placed.groupBy("block").agg(F.min("oid").alias("first")).collect())
     placed = placed.withColumns({"tie": F.xxhash64("text"), "ghost": F.lit(False)})
-    if not firsts or any(first is None for _, first in firsts):  # no row, or a block of null ids only
-        ghosts = placed.join(placed.agg(F.min_by("tie", "tie").alias("tie")), "tie", "left_semi") if firsts else placed.limit(0)
-        ghosts = ghosts.withColumn("block", F.lit(firsts[-1][0] if firsts else 0))
-    else:
-        before = {first: firsts[i - 1][0] for i, (_, first) in enumerate(firsts)}
-        first_id = F.coalesce(F.col("id"), F.lit(firsts[0][1]))
-        ghosts = placed.filter(F.col("id").isin(list(before)))
-        ghosts = ghosts.withColumn("block", F.element_at(_literals(list(before.values())), F.array_position(_literals(list(before)), first_id).cast("int")).cast("int"))
+    before = {first: firsts[i - 1][0] for i, (_, first) in enumerate(firsts)} or {0: 0}
+    ghosts = placed.filter(F.col("oid").isin(list(before)))
+    at = F.array_position(_literals(list(before)), F.col("oid")).cast("int")
+    ghosts = ghosts.withColumn("block", F.element_at(_literals(list(before.values())), at).cast("int"))
     rows = placed.unionByName(ghosts.withColumn("ghost", F.lit(True)).select(placed.columns))
-    order = ["ghost", "id", "tie"]
+    order = ["ghost", "oid", "tie"]
     window = Window.partitionBy("block").orderBy(*order)
     return rows.withColumn("next_text", F.coalesce(F.lead("text").over(window), F.lit(""))), ["block"], order
 
