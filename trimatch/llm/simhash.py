@@ -107,9 +107,11 @@ def _as_long(x: int) -> int:
 
 
 def _buckets(nodes: DataFrame, radius: int, columns: list[str]) -> DataFrame:
-    """Each node once for every table: t, key (its masked bits), and the columns."""
+    """Each node once for every table: t, bucket (a hash of table and masked bits), and the columns. Should two buckets share a
+    hash, more pairs are compared; which are linked doesn't change."""
     keys = F.array(*[F.col("fp").bitwiseAND(F.lit(_as_long(m))) for m in masks(radius)])
-    return nodes.select(F.posexplode(keys).alias("t", "key"), *columns)
+    rows = nodes.select(F.posexplode(keys).alias("t", "key"), *columns)
+    return rows.select("t", F.xxhash64("t", "key").alias("bucket"), *columns)
 
 
 def _forest(linked: np.ndarray) -> list[tuple[int, int]]:
@@ -143,15 +145,15 @@ def _links(node: np.ndarray, pairs: list[tuple[int, int]]) -> pa.RecordBatch:
 
 
 def _in_runs(limit: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows (t, key, node, signature...) sorted by t, key -> links within each run. A run is kept whole across batches; the
-    caller has bounded its length."""
+    """Rows (bucket, node, signature...) sorted by bucket -> links within each bucket. A bucket is kept whole across batches; the
+    caller has bounded its size."""
     held: list[np.ndarray] | None = None
 
     def within(cols: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
-        t, key, node = cols[:3]
-        sig = np.stack(cols[3:], axis=1).view(np.uint64)
-        start = np.flatnonzero(np.r_[True, (t[1:] != t[:-1]) | (key[1:] != key[:-1])])
-        size = np.diff(np.r_[start, len(t)])
+        bucket, node = cols[:2]
+        sig = np.stack(cols[2:], axis=1).view(np.uint64)
+        start = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1]])
+        size = np.diff(np.r_[start, len(bucket)])
         two = start[size == 2]
         if len(two):
             near = np.bitwise_count(sig[two] ^ sig[two + 1]).sum(1, dtype=np.int64) <= limit
@@ -167,7 +169,7 @@ def _in_runs(limit: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Recor
             cols = [np.concatenate(x) for x in zip(held, cols, strict=True)]
         if not len(cols[0]):
             continue
-        earlier = np.flatnonzero((cols[0] != cols[0][-1]) | (cols[1] != cols[1][-1]))
+        earlier = np.flatnonzero(cols[0] != cols[0][-1])
         last = int(earlier[-1]) + 1 if len(earlier) else 0
         held = [c[last:] for c in cols]
         if last:
@@ -204,24 +206,24 @@ def links(nodes: DataFrame, ws: Workspace, *, radius: int, confirm_bits: int | N
     signature = ["s0", "s1"] if confirm_bits is not None else ["fp"]
     limit = confirm_bits if confirm_bits is not None else radius
     rows = _buckets(nodes, radius, ["node", *signature])
-    hot = ws.save(rows.groupBy("t", "key").agg(F.count("*").alias("n")).filter(F.col("n") > bucket_limit), "hot")
+    hot = ws.save(rows.groupBy("bucket").agg(F.count("*").alias("n")).filter(F.col("n") > bucket_limit), "hot")
     any_hot = not hot.isEmpty()
-    cold = rows.join(hot, ["t", "key"], "left_anti") if any_hot else rows
-    cold = cold.select("t", "key", "node", *signature).repartition(F.col("t"), F.col("key")).sortWithinPartitions("t", "key")
+    cold = rows.join(hot, "bucket", "left_anti") if any_hot else rows
+    cold = cold.select("bucket", "node", *signature).repartition(F.col("bucket")).sortWithinPartitions("bucket")
     found = cold.mapInArrow(partial(_in_runs, limit), LINKS)
     if not any_hot:
         return found
     if confirm_bits is None:
-        points = rows.join(hot, ["t", "key"], "left_semi").select("t", "fp").mapInArrow(partial(_points, radius), "z long, fp long")
+        points = rows.join(hot, "bucket", "left_semi").select("t", "fp").mapInArrow(partial(_points, radius), "z long, fp long")
         points = ws.save(points, "points")
         least = points.groupBy("z").agg(F.min("fp").alias("m"), F.count("*").alias("n")).filter("n > 1").select("z", "m")
         return found.unionByName(points.join(least, "z").filter("fp <> m").select(F.col("fp").alias("a"), F.col("m").alias("b")))
     parts = F.ceil(F.col("n") / block).cast("int")
     own = F.pmod(F.xxhash64("node"), F.col("parts")).cast("int")
-    dealt = rows.join(hot.select("t", "key", parts.alias("parts")), ["t", "key"]).withColumn("own", own)
+    dealt = rows.join(hot.select("bucket", parts.alias("parts")), "bucket").withColumn("own", own)
     dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-    dealt = dealt.select("t", "key", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "node", *signature)
-    return found.unionByName(dealt.groupBy("t", "key", "i", "j").applyInPandas(partial(_by_blocks, limit), LINKS))
+    dealt = dealt.select("bucket", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "node", *signature)
+    return found.unionByName(dealt.groupBy("bucket", "i", "j").applyInPandas(partial(_by_blocks, limit), LINKS))
 
 
 def near_groups(
