@@ -7,11 +7,15 @@ import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import DoubleType, IntegerType, LongType, StructField, StructType
 
 from trimatch.operators import kernel
 
 
-@udtf(returnType="target_id: long, obj_id: long, dist: double, rank: int")
+ANSWER = StructType([StructField("target_id", LongType()), StructField("obj_id", LongType()), StructField("dist", DoubleType()), StructField("rank", IntegerType())])
+
+
+@udtf(returnType=ANSWER)
 class MatchObjects:
     """match_objects(TABLE(rows) PARTITION BY group, kind, amount): rows have id long, value double, is_target boolean; |a - b| is the
     distance; amount is k or eps. Filters on the objects must stand before the call, as the optimiser can't see inside."""
@@ -45,7 +49,7 @@ def register(spark: SparkSession) -> None:
     spark.udtf.register("match_objects", MatchObjects)
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def mean_gap(lb: pd.Series, ub: pd.Series) -> float:
     """Aggregate: the mean of ub - lb over finite bounds."""
     gap = (ub - lb).replace([np.inf], np.nan)
