@@ -117,17 +117,17 @@ def order_line(spark, sf):
 
 
 _CENTS = "CAST(round({} * 100) AS BIGINT)"
-_TOKENS = "list_sort(list_distinct(list_filter(regexp_split_to_array(lower(text), '[^a-z0-9]+'), x -> x <> '')))"
+_TOKENS = "list_sort(list_distinct(list_filter(regexp_split_to_array(lower(text), '[^a-z0-9]+'), lambda x: x <> '')))"
 _JACCARD = "CASE WHEN len(list_distinct(list_concat(t.tokens, o.tokens))) = 0 THEN 0 ELSE 1 - len(list_intersect(t.tokens, o.tokens)) / len(list_distinct(list_concat(t.tokens, o.tokens))) END"
 _EUCLID = "list_distance(t.v, o.v)"
 
 FIXTURES: dict[str, Fixture] = {
-    "part_plane": Fixture(part_plane, 100, f"SELECT p_partkey AS obj_id, CAST(p_size * 100 AS BIGINT) AS size, {_CENTS.format('p_retailprice')} AS cents FROM part", "abs(t.size - o.size) + abs(t.cents - o.cents)", 3, 500, 90_000),
+    "part_plane": Fixture(part_plane, 100, f"SELECT p_partkey AS obj_id, CAST(p_size * 100 AS BIGINT) AS size, {_CENTS.format('p_retailprice')} AS cents FROM part", "abs(t.size - o.size) + abs(t.cents - o.cents)", 3, 500, 9_000),
     "part_names": Fixture(part_names, 10, "SELECT row_number() OVER (ORDER BY name) AS obj_id, name FROM (SELECT DISTINCT p_name AS name FROM part)", "levenshtein(t.name, o.name)", 3, 3, 9),
     "word_forms": Fixture(
         word_forms, 5,
         f"SELECT row_number() OVER (ORDER BY md5(form), form) AS obj_id, form FROM (SELECT DISTINCT unnest(regexp_extract_all(lower(text), '[a-z]+')) AS form FROM documents WHERE lang = 'en') WHERE length(form) BETWEEN 4 AND 20 ORDER BY md5(form), form LIMIT {FORMS + 1}",
-        "levenshtein(t.form, o.form)", 3, 6, 12,
+        "levenshtein(t.form, o.form)", 3, 6, 10,
     ),
     "doc_sets": Fixture(doc_sets, 100, f"SELECT * FROM (SELECT doc_id AS obj_id, {_TOKENS} AS tokens FROM documents) WHERE len(tokens) > 0", _JACCARD, 3, 0.5, 0.99, 6),
     "embed_sphere": Fixture(embed_sphere, 50, "SELECT vec_id AS obj_id, CAST(embedding AS DOUBLE[]) AS v FROM embeddings", _EUCLID, 3, 1.2, 1.6, 6),
@@ -137,7 +137,7 @@ FIXTURES: dict[str, Fixture] = {
     "user_counts": Fixture(
         user_counts, 10,
         "SELECT user_id AS obj_id, map_from_entries(list(struct_pack(k := event_type, v := n) ORDER BY event_type)) AS counts FROM (SELECT user_id, event_type, count(*) AS n FROM events GROUP BY ALL) GROUP BY user_id",
-        "list_sum(list_transform(list_distinct(list_concat(map_keys(t.counts), map_keys(o.counts))), k -> abs(coalesce(t.counts[k], 0) - coalesce(o.counts[k], 0))))", 3, 12, 40,
+        "list_sum(list_transform(list_distinct(list_concat(map_keys(t.counts), map_keys(o.counts))), lambda k: abs(coalesce(t.counts[k], 0) - coalesce(o.counts[k], 0))))", 3, 12, 40,
     ),
     "urls": Fixture(urls, 25, "SELECT page_id AS obj_id, url FROM pages", "levenshtein(t.url, o.url)", 3, 10, 40),
     "turns": Fixture(turns, 9, "SELECT conv_id * 1000 + turn AS obj_id, text FROM conversations WHERE role = 'user' AND NOT regexp_matches(text, '[^\\x00-\\x7F]')", "levenshtein(t.text, o.text)", 3, 60, 250),
