@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructField, StructType
 
 from trimatch.operators.space import MetricSpace, small
 
@@ -71,7 +72,11 @@ def choose_pivots(space: MetricSpace, count: int = 8, seed: int = 0) -> list:
 def pivot_map(space: MetricSpace, pivots: list, frame: DataFrame | None = None) -> DataFrame:
     """Adds `pd`, array<double> of distances to the pivots in order, to the space's objects or to another frame of the payload."""
     frame = space.slim() if frame is None else frame
-    one = lambda row: space.metric.column([F.col(c) for c in space.payload], [F.lit(row[c]) if not isinstance(row[c], dict) else F.create_map(*[x for k, v in row[c].items() for x in (F.lit(k), F.lit(v))]) for c in space.payload])
     if not pivots:
         return frame.withColumn("pd", F.array().cast("array<double>"))
-    return frame.withColumn("pd", F.array(*[one(p).cast("double") for p in pivots]))
+    # One row that holds every pivot's payload side by side, so that any payload type stays a column and nothing is spelled out.
+    types = {f.name: f.dataType for f in space.slim().schema}
+    fields = [StructField(f"_p{n}_{c}", types[c]) for n in range(len(pivots)) for c in space.payload]
+    row = frame.sparkSession.createDataFrame([tuple(p[c] for p in pivots for c in space.payload)], StructType(fields))
+    near = [space.metric.column([F.col(c) for c in space.payload], [F.col(f"_p{n}_{c}") for c in space.payload]).cast("double") for n in range(len(pivots))]
+    return frame.crossJoin(F.broadcast(row)).withColumn("pd", F.array(*near)).drop(*[f.name for f in fields])
