@@ -43,8 +43,9 @@ def _sql_dist(expr: str, digits: int | None) -> str:
 
 # ------------------------------------------------------------------------------------------- six queries on each space
 
-#: Physical mode for each space: staged kernels where one task holds the set, pivot bounds and a sweep elsewhere.
-MODES = {"part_names": "kernel", "geo_tree": "kernel", "word_forms": "kernel", "user_counts": "lockstep", "doc_sets": "head_sweep", "urls": "head_sweep"}
+#: Physical mode for each space: staged kernels where one task holds the set, pivot bounds and a sweep elsewhere, and brute force
+#: where the space prunes nothing (word sets lie nearly equally far apart), which is what the planner would say.
+MODES = {"part_names": "kernel", "geo_tree": "kernel", "word_forms": "kernel", "user_counts": "kernel", "doc_sets": "brute", "urls": "head_sweep"}
 
 
 def _spec(kind: str, f: Fixture) -> Spec:
@@ -57,7 +58,10 @@ def six(spark: SparkSession, sf_dir: str, space_name: str, kind: str, mode: str
     f = FIXTURES[space_name]
     space = f.build(spark, sf_dir)
     spec = _spec(kind, f)
-    found = query.match(space, f.targets(space), spec, mode=mode or MODES.get(space_name, "head_sweep")).answers
+    mode = mode or MODES.get(space_name, "head_sweep")
+    # A round of the lockstep mode is a job: few stages one by one, then wide ones.
+    options = {"delay": 2, "width": 20} if mode == "lockstep" else {}
+    found = query.match(space, f.targets(space), spec, mode=mode, **options).answers
     columns = [F.col("target_id").cast("bigint"), F.col("obj_id").cast("bigint"), _dist(f.digits)]
     return found.select(*columns, *([F.col("rank").cast("bigint").alias("rank")] if spec.ranked else []))
 
@@ -246,6 +250,7 @@ def _text(spark, sf_dir):
 
 
 SIDES = {"balance": (_balance, _BALANCE_SQL, None), "text": (_text, _TEXT_SQL, 6)}
+JOIN_MODES = {"balance": "head_sweep", "text": "brute"}
 
 
 def joined(spark, sf_dir, sides: str, call: Callable[..., DataFrame], **options) -> DataFrame:
@@ -271,10 +276,10 @@ register("closest_pair_balance", partial(joined, sides="balance", call=joins.clo
 register("farthest_pair_balance", partial(joined, sides="balance", call=joins.farthest_pair), _top_sql("balance", "dist DESC", 1))
 register("closest_pairs_balance", partial(joined, sides="balance", call=joins.closest_pairs, k=10), _top_sql("balance", "dist", 10))
 for _sides in SIDES:
-    register(f"knn_join_{_sides}", partial(joined, sides=_sides, call=joins.knn_join, k=3), _per_r_sql(_sides, "dist", 3))
-    register(f"kfn_join_{_sides}", partial(joined, sides=_sides, call=joins.kfn_join, k=3), _per_r_sql(_sides, "dist DESC", 3))
-    register(f"best_match_join_{_sides}", partial(joined, sides=_sides, call=joins.best_match_join), _per_r_sql(_sides, "dist", 1))
-    register(f"worst_match_join_{_sides}", partial(joined, sides=_sides, call=joins.worst_match_join), _per_r_sql(_sides, "dist DESC", 1))
+    register(f"knn_join_{_sides}", partial(joined, sides=_sides, call=joins.knn_join, k=3, mode=JOIN_MODES[_sides]), _per_r_sql(_sides, "dist", 3))
+    register(f"kfn_join_{_sides}", partial(joined, sides=_sides, call=joins.kfn_join, k=3, mode=JOIN_MODES[_sides]), _per_r_sql(_sides, "dist DESC", 3))
+    register(f"best_match_join_{_sides}", partial(joined, sides=_sides, call=joins.best_match_join, mode=JOIN_MODES[_sides]), _per_r_sql(_sides, "dist", 1))
+    register(f"worst_match_join_{_sides}", partial(joined, sides=_sides, call=joins.worst_match_join, mode=JOIN_MODES[_sides]), _per_r_sql(_sides, "dist DESC", 1))
 register("within_join_balance", partial(joined, sides="balance", call=joins.within_join, eps=500), _join_sql("balance", "SELECT r_id, s_id, {d} AS dist FROM p WHERE dist < 500"))
 register("within_join_text", partial(joined, sides="text", call=joins.within_join, eps=0.9), _join_sql("text", "SELECT r_id, s_id, {d} AS dist FROM p WHERE dist < 0.9"))
 register("beyond_join_balance", partial(joined, sides="balance", call=joins.beyond_join, eps=900_000), _join_sql("balance", "SELECT r_id, s_id, {d} AS dist FROM p WHERE dist > 900000"))

@@ -118,12 +118,14 @@ def hamming() -> Metric:
     )
 
 
-def jaccard() -> Metric:
-    """1 - shared / all of two arrays taken as sets; 0 for two empty ones."""
+def jaccard(distinct: bool = False) -> Metric:
+    """1 - shared / all of two arrays taken as sets; 0 for two empty ones. distinct: no array repeats an element, so that the union
+    need not be built."""
 
     def native(a, b):
-        union = F.size(F.array_union(a[0], b[0]))
-        return F.when(union == 0, F.lit(0.0)).otherwise(1.0 - F.size(F.array_intersect(a[0], b[0])) / union)
+        shared = F.size(F.array_intersect(a[0], b[0]))
+        union = F.size(a[0]) + F.size(b[0]) - shared if distinct else F.size(F.array_union(a[0], b[0]))
+        return F.when(union == 0, F.lit(0.0)).otherwise(1.0 - shared / union)
 
     def numeric(x, ys):
         one = set(x[0])

@@ -65,7 +65,7 @@ def word_forms(spark, sf, n: int = FORMS + 1):
 def doc_sets(spark, sf, table: str = "documents", key: str = "doc_id"):
     tokens = F.array_sort(F.array_distinct(F.filter(F.split(F.lower("text"), "[^a-z0-9]+"), lambda x: x != "")))
     rows = _read(spark, sf, table).select(F.col(key).alias("obj_id"), tokens.alias("tokens")).filter(F.size("tokens") > 0)
-    return MetricSpace(rows, ("tokens",), m.jaccard())
+    return MetricSpace(rows, ("tokens",), m.jaccard(distinct=True))
 
 
 def embed_sphere(spark, sf):
