@@ -26,6 +26,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from trimatch.llm.batches import slices
 from trimatch.plans.storage import Workspace
 
 #: The directory has at most 2**MAX_DEPTH entries of 4 bytes: 4 MB.
@@ -112,7 +113,7 @@ def _fold(directory: Directory, key_bits: int):
     cut = (1 << 64) - (1 << (64 - key_bits))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches, 2048):
             held: dict[bytes, list] = {}
             for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 text = text or ""

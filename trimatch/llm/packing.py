@@ -22,6 +22,8 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from trimatch.llm.batches import slices
+
 LIMIT = 1024
 CLOSING_ID = 0
 #: How byte-level BPE cuts a text before merging (fixed values of that tokenizer).
@@ -70,7 +72,7 @@ FIELDS = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long,
 def _pack(path: str, limit: int, keep_ids: bool, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     enc = encoder(path)
     following = TaskContext.get().partitionId() << 40
-    for batch in batches:
+    for batch in slices(batches):
         docs, starts, lengths, crcs, totals, held = [], [], [], [], [], []
         for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
             ids = np.array(token_ids(text or "", enc) + [CLOSING_ID], dtype="<u4")
@@ -103,7 +105,7 @@ def pack(docs: DataFrame, *, id_col: str = "doc_id", text: str = "text", path: s
     piece is a sequence), bucket (log2 of the length) and, with keep_ids, the ids.
 
     A null or empty text is the closing id alone. Repeated rows are packed each for itself. Sequence ids count up within a task
-    of the scan, whose number is in the bits above 40. No exchange; memory is one Arrow batch. Empty table: no rows."""
+    of the scan, whose number is in the bits above 40. No exchange; memory is a slice of an Arrow batch. Empty table: no rows."""
     if limit < 1 or limit & (limit - 1):
         raise ValueError("limit must be a power of two")
     out = FIELDS + (", ids array<int>" if keep_ids else "")

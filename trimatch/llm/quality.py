@@ -21,6 +21,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from trimatch.llm.batches import slices
 from trimatch.plans.storage import Workspace
 
 STATISTICS = (
@@ -62,7 +63,7 @@ def statistics(text: str) -> list[float]:
 
 
 def _measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for b in batches:
+    for b in slices(batches):
         x = np.array([statistics(t or "") for t in b.column(1).to_pylist()], dtype=np.float64).reshape(-1, len(STATISTICS))
         yield pa.RecordBatch.from_arrays([b.column(0), _lists(x)], ["id", "x"])
 

@@ -28,6 +28,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from trimatch.llm.batches import slices
 from trimatch.llm.components import star_forest
 from trimatch.plans.storage import Workspace
 
@@ -65,7 +66,7 @@ def _signed(values: list[int]) -> pa.Array:
 
 
 def _plain(words: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for b in batches:
+    for b in slices(batches):
         prints = [majority(shingle_hashes(t or "", words)) for t in b.column(1).to_pylist()]
         yield pa.RecordBatch.from_arrays([b.column(0), _signed(prints)], ["id", "fp"])
 
@@ -79,7 +80,7 @@ def _remixed(h: np.ndarray) -> np.ndarray:
 
 
 def _confirmed(words: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for b in batches:
+    for b in slices(batches):
         prints, first, second = [], [], []
         for t in b.column(1).to_pylist():
             prints.append(majority(long_word_hashes(t or "")))
