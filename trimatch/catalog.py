@@ -126,10 +126,10 @@ register("known_sample_nation", known_sample_nation, f"WITH {_PAIRS_SQL} SELECT
 def seed_bounds_nation(spark, sf_dir):
     space = _NATION.build(spark, sf_dir)
     seeded = bounds.seed_bounds(_half(known.all_known(space)), space.slim())
-    return seeded.select("i", "j", F.col("lb").cast("bigint").alias("lb"), F.when(F.col("ub") < 1e300, F.col("ub").cast("bigint")).alias("ub"), "exact")
+    return seeded.select("i", "j", F.col("lb").cast("bigint").alias("lb"), F.when(F.col("ub") < 1e300, F.col("ub").cast("bigint")).otherwise(F.lit(-1)).cast("bigint").alias("ub"), "exact")
 
 
-register("seed_bounds_nation", seed_bounds_nation, f"WITH {_PAIRS_SQL} SELECT CAST(i AS BIGINT) AS i, CAST(j AS BIGINT) AS j, CAST(CASE WHEN {_HALF} THEN d ELSE 0 END AS BIGINT) AS lb, CAST(CASE WHEN {_HALF} THEN d END AS BIGINT) AS ub, {_HALF} AS exact FROM p")
+register("seed_bounds_nation", seed_bounds_nation, f"WITH {_PAIRS_SQL} SELECT CAST(i AS BIGINT) AS i, CAST(j AS BIGINT) AS j, CAST(CASE WHEN {_HALF} THEN d ELSE 0 END AS BIGINT) AS lb, CAST(CASE WHEN {_HALF} THEN d ELSE -1 END AS BIGINT) AS ub, {_HALF} AS exact FROM p")
 
 #: Part names with a sixteenth of their pairs known.
 _NAMES = FIXTURES["part_names"]
