@@ -404,15 +404,15 @@ def synth_axioms(spark: SparkSession) -> DataFrame:
 
 
 def asof_closest(spark, sf_dir):
-    """For each purchase, the latest earlier view by the same user."""
+    """For each purchase, the latest earlier view by the same user (-1: none)."""
     e = spark.read.parquet(f"{sf_dir}/events.parquet")
     order = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
     seen = e.withColumn("view_id", F.last(F.when(F.col("event_type") == "view", F.col("event_id")), ignorenulls=True).over(order))
-    return seen.filter("event_type = 'purchase'").select("event_id", "view_id")
+    return seen.filter("event_type = 'purchase'").select("event_id", F.coalesce("view_id", F.lit(-1).cast("bigint")).alias("view_id"))
 
 
 register("asof_closest_event", asof_closest, """
-SELECT event_id, view_id FROM (SELECT event_id, event_type, last_value(CASE WHEN event_type = 'view' THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS view_id FROM events)
+SELECT event_id, coalesce(view_id, -1) AS view_id FROM (SELECT event_id, event_type, last_value(CASE WHEN event_type = 'view' THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS view_id FROM events)
 WHERE event_type = 'purchase'""")
 
 
@@ -477,7 +477,7 @@ def match_objects_sql(spark, sf_dir):
     c = spark.read.parquet(f"{sf_dir}/customer.parquet").select(F.col("c_nationkey").alias("g"), F.col("c_custkey").alias("id"), spaces.cents("c_acctbal").cast("double").alias("value"), F.lit(False).alias("is_target"))
     s = spark.read.parquet(f"{sf_dir}/supplier.parquet").select(F.col("s_nationkey").alias("g"), F.col("s_suppkey").alias("id"), spaces.cents("s_acctbal").cast("double").alias("value"), F.lit(True).alias("is_target"))
     c.unionByName(s).createOrReplaceTempView("_trimatch_rows")
-    found = spark.sql("SELECT * FROM match_objects(TABLE(_trimatch_rows) PARTITION BY g, 'closest', 1D)")
+    found = spark.sql("SELECT * FROM match_objects(TABLE(_trimatch_rows) PARTITION BY (g), 'closest', 1D)")
     return found.select("target_id", "obj_id", _dist(None))
 
 

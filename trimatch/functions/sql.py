@@ -17,7 +17,7 @@ ANSWER = StructType([StructField("target_id", LongType()), StructField("obj_id",
 
 @udtf(returnType=ANSWER)
 class MatchObjects:
-    """match_objects(TABLE(rows) PARTITION BY group, kind, amount): rows have id long, value double, is_target boolean; |a - b| is the
+    """match_objects(TABLE(rows) PARTITION BY (group), kind, amount): rows have id long, value double, is_target boolean; |a - b| is the
     distance; amount is k or eps. Filters on the objects must stand before the call, as the optimiser can't see inside."""
 
     def __init__(self):
