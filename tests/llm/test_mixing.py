@@ -43,3 +43,24 @@ def test_defined_cases(spark):
     assert [r.sampled for r in got if r.tokens == 0] == [False, False]
     assert sample_mixture(docs).columns == docs.columns
     assert mixture(docs.limit(0)).count() == 0
+
+
+def test_a_rare_cell_does_not_set_the_size_of_the_sample(spark):
+    rows = [(i, "a b c d e f g h i j", "en" if i % 3 else "de", "s") for i in range(3000)]
+    schema = "doc_id long, text string, lang string, source string"
+    many = spark.createDataFrame(rows, schema)
+    with_rare = many.unionByName(spark.createDataFrame([(9999, "one", None, "s")], schema))
+    for docs in (many, with_rare):
+        got = mixture(docs).collect()
+        assert sum(r.probability * r.tokens for r in got) >= 0.5 * sum(r.tokens for r in got) - 1e-6
+        assert 0.45 * len(got) < sample_mixture(docs).count()
+    one = [r for r in got if r.lang == ""]
+    assert [(r.probability, r.sampled) for r in one] == [(1.0, True)]
+    rate = {r.lang: r.probability / r.weight for r in got if r.lang}
+    assert abs(rate["en"] - rate["de"]) < 1e-9
+
+
+def test_rows_of_one_id_are_sampled_by_their_own_cells(spark):
+    rows = [(7, "a b c", "en", "s")] * 3 + [(7, "", "en", "s")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")
+    assert all(r.text for r in sample_mixture(docs).collect())

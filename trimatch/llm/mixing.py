@@ -20,6 +20,8 @@ ONE_TASK = 100_000
 SYMBOLS = "#$%&*|!"
 SWEEPS = 10
 SEED = "mix"
+#: The share of all tokens that a sample has at least.
+BUDGET = 0.5
 #: Targets are the observed shares to these powers, normalised: 1 keeps a dimension as it is, 0 makes it even.
 POWERS = {"source": 0.7, "lang": 0.5, "topic": 1.0}
 
@@ -72,38 +74,73 @@ def uniform(id_col: str, seed: str = SEED) -> Column:
     return F.conv(F.substring(digest, 1, 8), 16, 10).cast("double") / F.lit(float(1 << 32))
 
 
+def _parts(docs: DataFrame, text: str, source: str, lang: str) -> DataFrame:
+    """docs with _source, _lang, _topic, _tokens."""
+    empty = F.lit("")
+    df = docs.withColumns({f"_{k}": F.coalesce(F.col(c).cast("string"), empty) for k, c in (("source", source), ("lang", lang), ("t", text))})
+    return df.withColumn("_tokens", token_count(F.col("_t"))).withColumn("_topic", topic_of("_t", "_tokens")).drop("_t")
+
+
+def probabilities(raked: DataFrame, budget: float | None) -> DataFrame:
+    """raked (cells with tokens, and weight for each token) with `probability`.
+
+    budget None: weight over the largest weight, so that no cell's probability is cut and the rarest cell sets the size of the
+    sample. Otherwise the same where that samples at least the share `budget` of all tokens; where it doesn't, weights are scaled
+    until the expected tokens are that share, and cells that would be seen more than once are taken whole."""
+    everything = Window.partitionBy(F.lit(1))
+    raked = raked.withColumn("_most", F.max("weight").over(everything))
+    rate = F.when(F.col("_most") > 0, 1 / F.col("_most"))
+    names = ["_most"]
+    if budget is not None:
+        # The expected tokens at a scale s are the least over k of (tokens of the k heaviest cells + s times the mass of the others).
+        above = everything.orderBy(F.col("weight").desc(), *DIMENSIONS).rowsBetween(Window.unboundedPreceding, -1)
+        below = everything.orderBy(F.col("weight").desc(), *DIMENSIONS).rowsBetween(0, Window.unboundedFollowing)
+        whole = F.coalesce(F.sum("tokens").over(above), F.lit(0))
+        raked = raked.withColumns({"_whole": whole, "_mass": F.sum(F.col("weight") * F.col("tokens")).over(below), "_due": F.lit(budget) * F.sum(F.when(F.col("weight") > 0, F.col("tokens"))).over(everything)})
+        raked = raked.withColumn("_scale", F.max(F.when(F.col("_mass") > 0, (F.col("_due") - F.col("_whole")) / F.col("_mass"))).over(everything))
+        rate = F.greatest(rate, F.col("_scale"))
+        names += ["_whole", "_mass", "_due", "_scale"]
+    return raked.withColumn("probability", F.when(F.col("weight") > 0, F.least(F.lit(1.0), F.col("weight") * rate)).otherwise(0.0)).drop(*names)
+
+
+def _cells(slim: DataFrame, ws: Workspace, targets: dict | None, sweeps: int, budget: float | None) -> DataFrame:
+    """(source, lang, topic, weight, probability) of the cells of slim (source, lang, topic, tokens); broadcast if few."""
+    cells = ws.save(slim.groupBy(*DIMENSIONS).agg(F.sum("tokens").alias("tokens")), "cells")
+    raked = rake(cells, targets or POWERS, sweeps=sweeps)
+    raked = raked.withColumn("weight", F.when(F.col("tokens") > 0, F.col("weight") / F.col("tokens")).otherwise(0.0))
+    raked = ws.save(probabilities(raked, budget).drop("tokens"), "raked")
+    return F.broadcast(raked) if cells.count() <= ONE_TASK else raked
+
+
 def mixture(
-    docs: DataFrame, *, id_col: str = "doc_id", text: str = "text", source: str = "source", lang: str = "lang", targets: dict | None = None, sweeps: int = SWEEPS, seed: str = SEED
+    docs: DataFrame, *, id_col: str = "doc_id", text: str = "text", source: str = "source", lang: str = "lang", targets: dict | None = None, sweeps: int = SWEEPS, seed: str = SEED, budget: float | None = BUDGET
 ) -> DataFrame:
     """One row per input row: id_col, source, lang, topic, tokens, weight (how often a token of its cell should be seen, relative to
-    now), probability (weight over the largest weight), sampled.
+    now), probability (see probabilities), sampled.
 
     A null source, language or text counts as ''. Texts without tokens have tokens 0; a cell of none has weight and probability
     0. Rows with the same id get the same draw. A hot source is summed before it is exchanged. Empty table: empty result."""
     ws = Workspace(docs.sparkSession, "mixing")
-    t = F.coalesce(F.col(text).cast("string"), F.lit(""))
-    slim = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(source).cast("string"), F.lit("")).alias("source"), F.coalesce(F.col(lang).cast("string"), F.lit("")).alias("lang"), t.alias("t"))
-    slim = slim.withColumn("tokens", token_count(F.col("t"))).withColumn("topic", topic_of("t", "tokens")).drop("t")
+    slim = _parts(docs, text, source, lang).select(F.col(id_col).alias("id"), *[F.col(f"_{d}").alias(d) for d in (*DIMENSIONS, "tokens")])
     slim = ws.save(slim, "tokens")
-    cells = ws.save(slim.groupBy(*DIMENSIONS).agg(F.sum("tokens").alias("tokens")), "cells")
-    raked = rake(cells, targets or POWERS, sweeps=sweeps)
-    raked = raked.withColumn("weight", F.when(F.col("tokens") > 0, F.col("weight") / F.col("tokens")).otherwise(0.0)).drop("tokens")
-    raked = raked.withColumn("_most", F.max("weight").over(Window.partitionBy(F.lit(1))))
-    raked = ws.save(raked.withColumn("probability", F.when(F.col("_most") > 0, F.col("weight") / F.col("_most")).otherwise(0.0)).drop("_most"), "raked")
-    if cells.count() <= ONE_TASK:
-        raked = F.broadcast(raked)
-    out = slim.join(raked, list(DIMENSIONS))
+    out = slim.join(_cells(slim, ws, targets, sweeps, budget), list(DIMENSIONS))
     return out.select(F.col("id").alias(id_col), *DIMENSIONS, "tokens", "weight", "probability", (uniform("id", seed) < F.col("probability")).alias("sampled"))
 
 
-def sample_mixture(docs: DataFrame, *, id_col: str = "doc_id", **options) -> DataFrame:
-    """The rows of docs that the mixture samples, all columns."""
-    kept = mixture(docs, id_col=id_col, **options).filter("sampled").select(F.col(id_col).alias("_kept")).distinct()
-    return docs.join(kept, F.col(id_col).eqNullSafe(F.col("_kept")), "left_semi")
+def sample_mixture(
+    docs: DataFrame, *, id_col: str = "doc_id", text: str = "text", source: str = "source", lang: str = "lang", targets: dict | None = None, sweeps: int = SWEEPS, seed: str = SEED, budget: float | None = BUDGET
+) -> DataFrame:
+    """The rows of docs that the mixture samples, all columns. Each row goes by its own cell, whatever other rows have its id."""
+    ws = Workspace(docs.sparkSession, "mixing")
+    parts = _parts(docs, text, source, lang)
+    slim = ws.save(parts.select(*[F.col(f"_{d}").alias(d) for d in (*DIMENSIONS, "tokens")]), "tokens")
+    cells = _cells(slim, ws, targets, sweeps, budget).select(*[F.col(d).alias(f"_{d}") for d in DIMENSIONS], F.col("probability").alias("_probability"))
+    return parts.join(cells, [f"_{d}" for d in DIMENSIONS]).filter(uniform(id_col, seed) < F.col("_probability")).select(*docs.columns)
 
 
 def op3_mixing(spark, sf_dir: str) -> DataFrame:
-    found = mixture(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+    # Its SQL has each probability over the largest weight.
+    found = mixture(spark.read.parquet(f"{sf_dir}/documents.parquet"), budget=None)
     return found.withColumns({"weight": F.round("weight", 6), "probability": F.round("probability", 6)})
 
 
