@@ -27,6 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from trimatch.llm.batches import slices
+from trimatch.llm.rows import keep_rows, with_key
 from trimatch.plans.storage import Workspace
 
 #: The directory has at most 2**MAX_DEPTH entries of 4 bytes: 4 MB.
@@ -214,9 +215,14 @@ def exact_dedup(docs: DataFrame, *, id_col: str = "doc_id", text: str = "text",
 
 
 def drop_copies(docs: DataFrame, *, id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """The rows of docs that exact_dedup keeps, all columns."""
-    gone = exact_dedup(docs, id_col=id_col, text=text).filter(~F.col("kept")).select(F.col(id_col).alias("_gone"))
-    return docs.join(gone, docs[id_col].eqNullSafe(F.col("_gone")), "left_anti")
+    """docs, all columns, with one row of each class of equal texts: the one that exact_dedup keeps. Rows with the same id are told
+    apart by their text, equal rows by number."""
+    keyed = with_key(docs, id_col=id_col, text=text).select("_id", "_th", F.col(text).cast("string").alias("t"))
+    keyed = keyed.withColumn("k", F.xxhash64(F.col("_id").isNull(), "_id", "_th"))
+    member = exact_dedup(keyed, id_col="k", text="t").select("k", F.col("keep_id").alias("class"))
+    own = F.struct((-F.length(F.coalesce("t", F.lit("")))).alias("c"), F.col("_id").isNull().alias("u"), F.col("_id").alias("id"), F.col("_th").alias("th"))
+    best = keyed.select("k", own.alias("own")).distinct().join(member.distinct(), "k").groupBy("class").agg(F.min("own").alias("own"))
+    return keep_rows(docs, best.select("own.id", "own.th"), id_col=id_col, text=text)
 
 
 def op8_exact_dedup(spark, sf_dir: str) -> DataFrame:

@@ -22,6 +22,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from trimatch.llm.batches import slices
+from trimatch.llm.rows import drop_rows, with_key
 from trimatch.plans.storage import Workspace
 
 STATISTICS = (
@@ -64,8 +65,8 @@ def statistics(text: str) -> list[float]:
 
 def _measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for b in slices(batches):
-        x = np.array([statistics(t or "") for t in b.column(1).to_pylist()], dtype=np.float64).reshape(-1, len(STATISTICS))
-        yield pa.RecordBatch.from_arrays([b.column(0), _lists(x)], ["id", "x"])
+        x = np.array([statistics(t or "") for t in b.column(2).to_pylist()], dtype=np.float64).reshape(-1, len(STATISTICS))
+        yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), _lists(x)], ["id", "th", "x"])
 
 
 def _lists(x: np.ndarray) -> pa.Array:
@@ -137,8 +138,9 @@ def fold(id_col: str) -> Column:
 
 
 def measured(docs: DataFrame, ws: Workspace, *, id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """(id, x) for every row, written once."""
-    return ws.save(docs.select(F.col(id_col).cast("long"), F.col(text).cast("string")).mapInArrow(_measure, "id long, x array<double>"), "statistics")
+    """(id, th, x) for every row, written once; th: the text's hash, which tells rows of one id apart."""
+    rows = with_key(docs, id_col=id_col, text=text).select("_id", "_th", F.col(text).cast("string"))
+    return ws.save(rows.mapInArrow(_measure, "id long, th long, x array<double>"), "statistics")
 
 
 def fit(vectors: DataFrame, labels: DataFrame, ws: Workspace, *, id_col: str = "doc_id", label: str = "quality") -> Model:
@@ -173,23 +175,29 @@ def fit(vectors: DataFrame, labels: DataFrame, ws: Workspace, *, id_col: str = "
 
 def _score(model: Model, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for b in batches:
-        yield pa.RecordBatch.from_arrays([b.column(0), pa.array(model.score(_matrix(b.column(1))))], ["id", "score"])
+        yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(model.score(_matrix(b.column(2))))], ["id", "th", "score"])
+
+
+def _scored(docs: DataFrame, labels: DataFrame, id_col: str, text: str, label: str, threshold: float) -> DataFrame:
+    """(id, th, score, predicted) for every row."""
+    ws = Workspace(docs.sparkSession, "quality")
+    vectors = measured(docs, ws, id_col=id_col, text=text)
+    scored = vectors.mapInArrow(partial(_score, fit(vectors, labels, ws, id_col=id_col, label=label)), "id long, th long, score double")
+    return scored.withColumn("predicted", (F.col("score") >= threshold).cast("int"))
 
 
 def score(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text: str = "text", label: str = "quality", threshold: float = 0.3) -> DataFrame:
     """One row per input row: id_col, held_out (fold 0), score (0 to 1), predicted (1 if score >= threshold).
 
     A null text counts as empty and is scored like any other. Repeated ids each get their score. Empty table: empty result."""
-    ws = Workspace(docs.sparkSession, "quality")
-    vectors = measured(docs, ws, id_col=id_col, text=text)
-    scored = vectors.mapInArrow(partial(_score, fit(vectors, labels, ws, id_col=id_col, label=label)), "id long, score double")
-    return scored.select(F.col("id").alias(id_col), (fold("id") == 0).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
+    scored = _scored(docs, labels, id_col, text, label, threshold)
+    return scored.select(F.col("id").alias(id_col), (fold("id") == 0).alias("held_out"), "score", "predicted")
 
 
-def drop_poor(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", **options) -> DataFrame:
-    """The rows of docs whose id is predicted 1, all columns."""
-    poor = score(docs, labels, id_col=id_col, **options).filter("predicted = 0").select(F.col(id_col).alias("_gone")).distinct()
-    return docs.join(poor, F.col(id_col).eqNullSafe(F.col("_gone")), "left_anti")
+def drop_poor(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text: str = "text", label: str = "quality", threshold: float = 0.3) -> DataFrame:
+    """The rows of docs that are predicted 1, all columns; rows with the same id are told apart by their text."""
+    poor = _scored(docs, labels, id_col, text, label, threshold).filter("predicted = 0").select("id", "th").distinct()
+    return drop_rows(docs, poor, id_col=id_col, text=text)
 
 
 def op6_quality_classifier(spark, sf_dir: str) -> DataFrame:
