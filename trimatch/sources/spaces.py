@@ -132,7 +132,7 @@ FIXTURES: dict[str, Fixture] = {
     "doc_sets": Fixture(doc_sets, 100, f"SELECT * FROM (SELECT doc_id AS obj_id, {_TOKENS} AS tokens FROM documents) WHERE len(tokens) > 0", _JACCARD, 3, 0.5, 0.99, 6),
     "embed_sphere": Fixture(embed_sphere, 50, "SELECT vec_id AS obj_id, CAST(embedding AS DOUBLE[]) AS v FROM embeddings", _EUCLID, 3, 1.2, 1.6, 6),
     "embed_low": Fixture(embed_low, 50, "SELECT vec_id AS obj_id, CAST(embedding AS DOUBLE[])[1:3] AS v FROM embeddings", _EUCLID, 3, 0.05, 0.4, 6),
-    "event_line": Fixture(event_line, 500, f"SELECT event_id AS obj_id, {_CENTS.format('value')} AS cents FROM events", "abs(t.cents - o.cents)", 3, 500, 40_000),
+    "event_line": Fixture(event_line, 100, f"SELECT event_id AS obj_id, {_CENTS.format('value')} AS cents FROM events", "abs(t.cents - o.cents)", 3, 500, 40_000),
     "geo_tree": Fixture(geo_tree, 1, "SELECT CAST(n_nationkey AS BIGINT) AS obj_id, n_nationkey AS nation, n_regionkey AS region FROM nation", "CASE WHEN t.nation = o.nation THEN 0 WHEN t.region = o.region THEN 1 ELSE 2 END", 3, 2, 1),
     "user_counts": Fixture(
         user_counts, 10,
@@ -142,9 +142,9 @@ FIXTURES: dict[str, Fixture] = {
     "urls": Fixture(urls, 25, "SELECT page_id AS obj_id, url FROM pages", "levenshtein(t.url, o.url)", 3, 10, 40),
     "turns": Fixture(turns, 9, "SELECT conv_id * 1000 + turn AS obj_id, text FROM conversations WHERE role = 'user' AND NOT regexp_matches(text, '[^\\x00-\\x7F]')", "levenshtein(t.text, o.text)", 3, 60, 250),
     "line_vec": Fixture(
-        line_vec, 3000,
+        line_vec, 100,
         "SELECT row_number() OVER (ORDER BY l_orderkey, l_linenumber, l_partkey, l_suppkey, l_extendedprice) AS obj_id, CAST(l_quantity AS BIGINT) AS q, CAST(round(l_discount * 100) AS BIGINT) AS d, CAST(round(l_tax * 100) AS BIGINT) AS x FROM lineitem",
         "abs(t.q - o.q) + abs(t.d - o.d) + abs(t.x - o.x)", 3, 2, 55,
     ),
-    "order_line": Fixture(order_line, 1000, f"SELECT o_orderkey AS obj_id, {_CENTS.format('o_totalprice')} AS cents FROM orders", "abs(t.cents - o.cents)", 3, 10_000, 40_000_000),
+    "order_line": Fixture(order_line, 100, f"SELECT o_orderkey AS obj_id, {_CENTS.format('o_totalprice')} AS cents FROM orders", "abs(t.cents - o.cents)", 3, 10_000, 40_000_000),
 }
