@@ -45,7 +45,7 @@ def _sql_dist(expr: str, digits: int | None) -> str:
 
 #: Physical mode for each space: staged kernels where one task holds the set, pivot bounds and a sweep elsewhere, and brute force
 #: where the space prunes nothing (word sets lie nearly equally far apart), which is what the planner would say.
-MODES = {"part_names": "kernel", "geo_tree": "kernel", "word_forms": "kernel", "user_counts": "kernel", "doc_sets": "brute", "urls": "head_sweep"}
+MODES = {"part_names": "kernel", "geo_tree": "kernel", "word_forms": "kernel", "doc_sets": "brute", "urls": "head_sweep"}
 
 
 def _spec(kind: str, f: Fixture) -> Spec:
