@@ -1,6 +1,6 @@
 import random
 
-from trimatch.llm.line_dedup import dedup_lines
+from trimatch.llm.line_dedup import dedup_lines, op10_line_dedup
 
 
 def brute(rows, least):
@@ -57,3 +57,11 @@ def test_planted_passages_and_defined_cases(spark):
 
 def test_empty_table(spark):
     assert dedup_lines(spark.createDataFrame([], "doc_id long, text string, removed_lines string")).count() == 0
+
+
+def test_op10_deletes_single_repeated_lines(spark, tmp_path):
+    line = "this short line of nine words stands here again"
+    rows = [(i, f"own text {i}\n{line}\nyes {i}") for i in range(4)]
+    spark.createDataFrame(rows, "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    got = {r.doc_id: (r.removed_lines, r.text) for r in op10_line_dedup(spark, str(tmp_path)).collect()}
+    assert got == {0: (0, rows[0][1])} | {i: (1, f"own text {i}\nyes {i}") for i in (1, 2, 3)}

@@ -23,6 +23,8 @@ from trimatch.plans.storage import Workspace
 
 WORD = r"[^\x20\x09-\x0D]+"
 MIN_WORDS = 50
+#: What op10 asks for: single lines of a few words that stand again go too.
+OP10_WORDS = 4
 KEY = ["nid", "th"]
 
 
@@ -169,5 +171,5 @@ def dedup_lines(docs: DataFrame, *, id_col: str = "doc_id", text: str = "text",
 
 
 def op10_line_dedup(spark, sf_dir: str) -> DataFrame:
-    done = dedup_lines(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+    done = dedup_lines(spark.read.parquet(f"{sf_dir}/documents.parquet"), min_words=OP10_WORDS)
     return done.select("doc_id", "removed_lines", "removed_words", F.length("text").cast("long").alias("kept_chars"), F.sha2("text", 256).alias("kept_sha256"), "text")
