@@ -1,3 +1,4 @@
+import json
 import random
 import zlib
 
@@ -7,7 +8,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from tokenizers import Tokenizer
 
-from trimatch.llm.packing import default_path, encoder, pack, piece_lengths, token_ids, write_buckets
+from trimatch.llm.packing import default_path, encoder, pack, piece_lengths, plain_byte_bpe, write_buckets
 
 
 @pytest.fixture(scope="module")
@@ -23,14 +24,40 @@ def test_ids_equal_the_tokenizers_library_over_all_code_points(reference):
         group = points[n : n + 97]
         texts += ["".join(group), " ".join(group), "a".join(group), "1 ".join(group), "  ".join(group)]
     want = [e.ids for e in reference.encode_batch(texts, add_special_tokens=False)]
-    wrong = [t for t, w in zip(texts, want, strict=True) if token_ids(t, enc) != w]
+    wrong = [t for t, w in zip(texts, want, strict=True) if enc.ids(t) != w]
     assert not wrong
 
 
 @settings(max_examples=150, deadline=None)
 @given(st.text(alphabet=st.characters(exclude_categories=["Cs"])) | st.text(alphabet="aA1 \n\t'.<|>endoftxsré中") | st.just("x<|endoftext|>y"))
 def test_ids_of_any_text(text):
-    assert token_ids(text, encoder(default_path())) == Tokenizer.from_file(default_path()).encode(text, add_special_tokens=False).ids
+    assert encoder(default_path()).ids(text) == Tokenizer.from_file(default_path()).encode(text, add_special_tokens=False).ids
+
+
+@pytest.mark.parametrize("text", [" " * 1_200_000 + "a", "\n" * 1_200_000 + "b", "a" + "\t" * 10_000, " \n\t" * 4_000, "a" * 300_000, "x" + "\u3000" * 20_000 + "y"])
+def test_long_runs(reference, text):
+    assert encoder(default_path()).ids(text) == reference.encode(text, add_special_tokens=False).ids
+
+
+def test_long_white_space_is_packed(spark):
+    docs = spark.createDataFrame([(1, " " * 2_000_000 + "a"), (2, "\n" * 2_000_000), (3, None)], "doc_id long, text string")
+    got = {r["doc_id"]: (r["n"], r["t"]) for r in pack(docs).groupBy("doc_id").agg({"length": "sum", "doc_tokens": "max"}).toDF("doc_id", "n", "t").collect()}
+    ids = encoder(default_path()).slow
+    want = {1: len(ids(" " * 2_000_000 + "a")) + 1, 2: len(ids("\n" * 2_000_000)) + 1, 3: 1}
+    assert got == {k: (n, n) for k, n in want.items()}
+
+
+def test_only_plain_byte_level_files_take_the_fast_way(tmp_path):
+    with open(default_path(), encoding="utf-8") as f:
+        spec = json.load(f)
+    assert plain_byte_bpe(spec)
+    assert not plain_byte_bpe(spec | {"pre_tokenizer": spec["pre_tokenizer"] | {"add_prefix_space": True}})
+    assert not plain_byte_bpe(spec | {"normalizer": {"type": "Lowercase"}})
+    merges = spec["model"]["merges"]
+    assert not plain_byte_bpe(spec | {"model": spec["model"] | {"merges": [merges[1], merges[0], *merges[2:]]}})
+    other = tmp_path / "lower.json"
+    other.write_text(json.dumps(spec | {"normalizer": {"type": "Lowercase"}}))
+    assert encoder(str(other)).ids("HELLO World") == Tokenizer.from_file(str(other)).encode("HELLO World", add_special_tokens=False).ids
 
 
 def test_piece_lengths():

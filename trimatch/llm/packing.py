@@ -4,13 +4,16 @@ A document of L tokens (its closing id included) is cut into floor(L / limit) pi
 binary digit of the rest, longest first. Every piece is a sequence by itself, so no sequence crosses documents and none is
 padded. Equal lengths share a bucket (the logarithm of the length); batches are drawn from one bucket at a time.
 
-Ids are those of the `tokenizers` library for its byte-level BPE file. They are computed with tiktoken from the same vocabulary
-(read from the same file), six times as fast; tests hold the two against each other over all code points.
+Ids are those of the `tokenizers` library. Where the tokenizer's file is plain byte-level BPE (checked: see plain_byte_bpe), they
+are computed with tiktoken from the same vocabulary, six times as fast; tests hold the two against each other over all code points.
+`tokenizers` itself reads the texts that tiktoken's pattern can't be trusted with (a run of white space of LONG_WHITE characters
+overflows its stack; an added token's string in the text), and every text of any other tokenizer file.
 """
 
 from __future__ import annotations
 
 import json
+import re
 import zlib
 from collections.abc import Iterator
 from functools import lru_cache, partial
@@ -29,6 +32,10 @@ CLOSING_ID = 0
 #: How byte-level BPE cuts a text before merging (fixed values of that tokenizer).
 PIECES = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
 
+#: Runs of white space from this length on are left to `tokenizers`.
+LONG_WHITE = 10_000
+_LONG_WHITE = re.compile(rf"\s{{{LONG_WHITE}}}")
+
 
 def default_path() -> str:
     from trimatch import _tokenizer_assets
@@ -43,21 +50,48 @@ def _byte_of() -> dict[str, int]:
     return {chr(b): b for b in plain} | {chr(256 + n): b for n, b in enumerate(rest)}
 
 
-@lru_cache(maxsize=2)
-def encoder(path: str) -> tiktoken.Encoding:
-    with open(path, encoding="utf-8") as f:
-        spec = json.load(f)
-    byte_of = _byte_of()
-    special = {t["content"]: t["id"] for t in spec["added_tokens"]}
-    ranks = {bytes(byte_of[c] for c in word): i for word, i in spec["model"]["vocab"].items() if word not in special}
-    return tiktoken.Encoding("packing", pat_str=PIECES, mergeable_ranks=ranks, special_tokens=special)
+def plain_byte_bpe(spec: dict) -> bool:
+    """Whether the file says byte-level BPE cut by PIECES, whose merges come in the order of their ids, and nothing else."""
+    model, pre = spec["model"], spec.get("pre_tokenizer") or {}
+    if model.get("type") != "BPE" or pre.get("type") != "ByteLevel" or pre.get("add_prefix_space") or not pre.get("use_regex", True):
+        return False
+    if spec.get("normalizer") or spec.get("truncation") or any(model.get(k) for k in ("dropout", "unk_token", "continuing_subword_prefix", "end_of_word_suffix", "ignore_merges")):
+        return False
+    pairs = [m.split(" ") if isinstance(m, str) else m for m in model["merges"]]
+    made = [model["vocab"].get(a + b, -1) for a, b in pairs]
+    letters, byte_of = [w for w in model["vocab"] if len(w) == 1], _byte_of()
+    return len(letters) == 256 and set(letters) == set(byte_of) and made == sorted(set(made)) and len(made) + 256 == len(model["vocab"]) and (not made or max(model["vocab"][w] for w in letters) < made[0])
+
+
+class Encoder:
+    """Ids of texts by the tokenizer of a file."""
+
+    def __init__(self, path: str):
+        with open(path, encoding="utf-8") as f:
+            spec = json.load(f)
+        self.path, self.exact, self.fast = path, None, None
+        self.added = [t["content"] for t in spec.get("added_tokens") or ()]
+        if plain_byte_bpe(spec):
+            byte_of = _byte_of()
+            ranks = {bytes(byte_of[c] for c in word): i for word, i in spec["model"]["vocab"].items() if word not in self.added}
+            self.fast = tiktoken.Encoding("packing", pat_str=PIECES, mergeable_ranks=ranks, special_tokens={})
 
+    def slow(self, text: str) -> list[int]:
+        if self.exact is None:
+            from tokenizers import Tokenizer
 
-def token_ids(text: str, enc: tiktoken.Encoding) -> list[int]:
-    """The text's ids; a special token's string in the text is that token, as in the tokenizers library."""
-    if any(s in text for s in enc.special_tokens_set):
-        return enc.encode(text, allowed_special="all")
-    return enc.encode_ordinary(text)
+            self.exact = Tokenizer.from_file(self.path)
+        return self.exact.encode(text, add_special_tokens=False).ids
+
+    def ids(self, text: str) -> list[int]:
+        if self.fast is None or any(s in text for s in self.added) or (len(text) >= LONG_WHITE and _LONG_WHITE.search(text)):
+            return self.slow(text)
+        return self.fast.encode_ordinary(text)
+
+
+@lru_cache(maxsize=2)
+def encoder(path: str) -> Encoder:
+    return Encoder(path)
 
 
 def piece_lengths(n: int, limit: int = LIMIT) -> list[int]:
@@ -75,7 +109,7 @@ def _pack(path: str, limit: int, keep_ids: bool, batches: Iterator[pa.RecordBatc
     for batch in slices(batches):
         docs, starts, lengths, crcs, totals, held = [], [], [], [], [], []
         for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-            ids = np.array(token_ids(text or "", enc) + [CLOSING_ID], dtype="<u4")
+            ids = np.array(enc.ids(text or "") + [CLOSING_ID], dtype="<u4")
             cut, at = piece_lengths(len(ids), limit), 0
             docs += [doc] * len(cut)
             totals += [len(ids)] * len(cut)
