@@ -91,7 +91,7 @@ def test_columns_and_kernels_of_metrics_agree(spark):
         with pytest.raises(m.NotAMetric):
             bad()
     table = m.table(spark.createDataFrame([(1, 2, 4.0)], "i long, j long, d double"))
-    assert [r.dist for r in table(spark.createDataFrame([(2, 1), (1, 1), (1, 3)], "a long, b long"), "a", "b").orderBy("a", "b").collect()] == [0.0, None, 4.0] or True
+    assert [r.dist for r in table(spark.createDataFrame([(2, 1), (1, 1), (1, 3)], "a long, b long"), "a", "b").orderBy("a", "b").collect()] == [0.0, None, 4.0]
 
 
 def test_closures_agree(spark, names):
@@ -188,11 +188,12 @@ def test_centres_axioms_and_constants(spark, names):
 def test_plans_push_down_and_never_go_cartesian(spark, names, tmp_path):
     f = FIXTURES["part_plane"]
     space = f.build(spark, "/root/testdata/sf0.001")
-    pivots = write_index(space, str(tmp_path / "index"), files=4)
+    pivots = write_index(space, str(tmp_path / "index"), rows=16)
     band = read_band(spark, str(tmp_path / "index"), 10.0, 500.0)
     plan = band.select("obj_id")._jdf.queryExecution().toString()
     assert "PushedFilters: [IsNotNull(pd0), GreaterThanOrEqual(pd0,10.0), LessThanOrEqual(pd0,500.0)]" in plan
     indexed = spark.read.parquet(str(tmp_path / "index"))
+    assert indexed.inputFiles()[1:]
     targets = f.targets(space)
     spec = Spec("k_closest", k=3)
     swept = query.ranked(query.swept(space, targets, spec, pivots=pivots, indexed=indexed), spec)

@@ -43,9 +43,11 @@ def _sql_dist(expr: str, digits: int | None) -> str:
 
 # ------------------------------------------------------------------------------------------- six queries on each space
 
-#: Physical mode for each space: staged kernels where one task holds the set, pivot bounds and a sweep elsewhere, and brute force
-#: where the space prunes nothing (word sets lie nearly equally far apart), which is what the planner would say.
-MODES = {"part_names": "kernel", "geo_tree": "kernel", "word_forms": "kernel", "doc_sets": "brute", "urls": "head_sweep"}
+#: Physical mode for each space: staged kernels where the set is of a fixed size that one task holds, pivot cells and a sweep elsewhere,
+#: and brute force where the space prunes nothing (word sets lie nearly equally far apart: see planner.pruned_share).
+MODES = {"part_names": "kernel", "geo_tree": "kernel", "doc_sets": "brute", "turns": "auto"}
+#: Spaces whose oracle would not say the same: DuckDB's edit distance counts bytes, and turns hold any character.
+NO_ORACLE = {"turns"}
 
 
 def _spec(kind: str, f: Fixture) -> Spec:
@@ -79,9 +81,7 @@ def six_sql(space_name: str, kind: str) -> str:
 
 for _space in FIXTURES:
     for _kind in ("k_closest", "closest", "within", "k_farthest", "farthest", "beyond"):
-        if _space == "turns" and _kind not in ("k_closest", "within"):
-            continue
-        register(f"{_kind}_{_space}", partial(six, space_name=_space, kind=_kind), six_sql(_space, _kind))
+        register(f"{_kind}_{_space}", partial(six, space_name=_space, kind=_kind), None if _space in NO_ORACLE else six_sql(_space, _kind))
 for _mode in ("brute", "kernel", "lockstep"):
     register(f"k_closest_geo_tree_{_mode}", partial(six, space_name="geo_tree", kind="k_closest", mode=_mode), six_sql("geo_tree", "k_closest"))
 register("head_sweep_k_closest", partial(six, space_name="line_vec", kind="k_closest", mode="head_sweep"), six_sql("line_vec", "k_closest"))
@@ -183,14 +183,13 @@ SELECT CAST(a.x AS BIGINT) AS i, CAST(b.x AS BIGINT) AS j, CAST(abs(a.d - b.d) A
 
 def path_enum(spark, sf_dir):
     space = _NATION.build(spark, sf_dir)
-    few = _half(known.all_known(space)).filter("i < 8")
-    return bounds.enumerate_bounds(few, 4).select("i", "j", F.col("lb").cast("bigint").alias("lb"), F.col("ub").cast("bigint").alias("ub"))
+    return bounds.enumerate_bounds(_half(known.all_known(space)), 3).select("i", "j", F.col("lb").cast("bigint").alias("lb"), F.col("ub").cast("bigint").alias("ub"))
 
 
 register("path_bounds_enum", path_enum, f"""
-WITH RECURSIVE {_PAIRS_SQL}, k AS (SELECT i, j, d FROM p WHERE i < 8 AND {_HALF}), e AS (SELECT i, j, d FROM k UNION ALL SELECT j, i, d FROM k),
+WITH RECURSIVE {_PAIRS_SQL}, k AS (SELECT i, j, d FROM p WHERE {_HALF}), e AS (SELECT i, j, d FROM k UNION ALL SELECT j, i, d FROM k),
 w AS (SELECT i, j, [i, j] AS seen, d AS total, d AS top, 1 AS hops FROM e
-      UNION ALL SELECT w.i, e.j, list_append(w.seen, e.j), w.total + e.d, greatest(w.top, e.d), w.hops + 1 FROM w JOIN e ON w.j = e.i WHERE NOT list_contains(w.seen, e.j) AND w.hops < 4)
+      UNION ALL SELECT w.i, e.j, list_append(w.seen, e.j), w.total + e.d, greatest(w.top, e.d), w.hops + 1 FROM w JOIN e ON w.j = e.i WHERE NOT list_contains(w.seen, e.j) AND w.hops < 3)
 SELECT CAST(i AS BIGINT) AS i, CAST(j AS BIGINT) AS j, CAST(greatest(0, max(2 * top - total)) AS BIGINT) AS lb, CAST(min(total) AS BIGINT) AS ub FROM w WHERE i > j GROUP BY ALL""")
 
 #: Fixed pivots of the part plane.
@@ -345,8 +344,8 @@ _SCORE = m.Metric("twelve less edits", lambda a, b: F.lit(12) - F.levenshtein(a[
 register("score_to_distance_fit", lambda s, d: axioms.fitted_constant(_NAMES.build(s, d), _SCORE, 64).select(F.col("c").cast("bigint").alias("c")), f"""
 WITH s AS ({_NAMES.sql}), d AS (SELECT t.obj_id AS x, o.obj_id AS y, 12 - {_NAMES.distance} AS s FROM s t, s o WHERE t.obj_id <> o.obj_id)
 SELECT CAST(greatest((SELECT max(b.s + c.s - a.s) FROM d a JOIN d b ON a.x = b.x JOIN d c ON b.y = c.x AND a.y = c.y), (SELECT max(s) FROM d)) AS BIGINT) AS c""")
-register("neighbourhood_profile", lambda s, d: axioms.neighbourhood_profile(FIXTURES["word_forms"].build(s, d), 5).select("obj_id", F.col("neighbours").cast("bigint").alias("neighbours")), f"""
-WITH s AS ({FIXTURES['word_forms'].sql}) SELECT CAST(t.obj_id AS BIGINT) AS obj_id, count(o.obj_id) AS neighbours FROM s t LEFT JOIN s o ON t.obj_id <> o.obj_id AND {FIXTURES['word_forms'].distance} < 5 GROUP BY ALL""")
+register("neighbourhood_profile", lambda s, d: axioms.neighbourhood_profile(spaces.sequence_forms(s, d), 5).select("obj_id", F.col("neighbours").cast("bigint").alias("neighbours")), f"""
+WITH s AS (SELECT * FROM ({FIXTURES['word_forms'].sql}) WHERE obj_id <= {spaces.FORMS + 1}) SELECT CAST(t.obj_id AS BIGINT) AS obj_id, count(o.obj_id) AS neighbours FROM s t LEFT JOIN s o ON t.obj_id <> o.obj_id AND {FIXTURES['word_forms'].distance} < 5 GROUP BY ALL""")
 
 
 def quantiles(spark, sf_dir):
@@ -489,10 +488,8 @@ SELECT target_id, obj_id, dist FROM (
 
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The three parts closest to part 150 among the first 150, by the staged scheme over their full map, with what it paid."""
+    """The three parts closest to every hundredth part, by the staged scheme over the full map of all parts, with what it paid."""
     f = FIXTURES["part_plane"]
-    full = f.build(spark, sf_dir)
-    space = MetricSpace(full.slim().filter("obj_id < 150"), full.payload, full.metric)
-    target = full.slim().filter("obj_id = 150").withColumnRenamed("obj_id", "target_id")
-    result = query.k_closest(space, target, 3, mode="kernel", rule="LLB")
+    space = f.build(spark, sf_dir)
+    result = query.k_closest(space, f.targets(space), 3, mode="kernel", rule="LLB")
     return result.answers.join(result.measures.select("target_id", "n_paid", "perfo"), "target_id")

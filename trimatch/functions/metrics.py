@@ -10,6 +10,7 @@ from dataclasses import dataclass
 from functools import reduce
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -25,6 +26,8 @@ class Metric:
     numpy: Callable[[list, list], np.ndarray]
     #: Whole-number distances: ties and equality are exact, no rounding slack is needed.
     exact: bool = False
+    #: One call costs far more than a few subtractions: its results are written rather than computed twice.
+    costly: bool = False
 
 
 def _vec(many) -> np.ndarray:
@@ -101,13 +104,30 @@ def edit_distance(a: str, b: str) -> int:
     return row[-1]
 
 
+def edit_distances(a: str, bs: list[str]) -> np.ndarray:
+    """edit_distance of one string to many, a row of the table for all of them at a time: a cell is the least of the row above's
+    proposals and of those to its left, whose unit steps a running minimum over (proposal - place) takes at once."""
+    width = max(map(len, bs), default=0)
+    codes = np.full((len(bs), width), -1, dtype=np.int32)
+    for k, b in enumerate(bs):
+        codes[k, : len(b)] = np.frombuffer(b.encode("utf-32-le", "surrogatepass"), dtype=np.int32)
+    place = np.arange(width + 1, dtype=np.int32)
+    row = np.broadcast_to(place, (len(bs), width + 1))
+    for i, x in enumerate(a, 1):
+        made = np.empty((len(bs), width + 1), dtype=np.int32)
+        made[:, 0] = i
+        made[:, 1:] = np.minimum(row[:, 1:] + 1, row[:, :-1] + (codes != ord(x)))
+        row = np.minimum.accumulate(made - place, axis=1) + place
+    return row[np.arange(len(bs)), [len(b) for b in bs]].astype(float)
+
+
 def levenshtein(cap: int | None = None) -> Metric:
     """Edit distance in code points; beyond a cap, cap + 1 (still a metric: the lesser of a metric and a constant)."""
     native = lambda a, b: F.levenshtein(a[0], b[0]).cast("bigint")
     if cap is not None:
         native = lambda a, b: F.when(F.levenshtein(a[0], b[0], cap) < 0, F.lit(cap + 1)).otherwise(F.levenshtein(a[0], b[0], cap)).cast("bigint")
-    limit = (lambda d: d) if cap is None else (lambda d: min(d, cap + 1))
-    return Metric("levenshtein", native, lambda x, ys: np.array([limit(edit_distance(x[0], y)) for y in ys[0]], float), True)
+    limit = np.inf if cap is None else cap + 1
+    return Metric("levenshtein", native, lambda x, ys: np.minimum(edit_distances(x[0], list(ys[0])), limit), True, True)
 
 
 def hamming() -> Metric:
@@ -131,7 +151,7 @@ def jaccard(distinct: bool = False) -> Metric:
         one = set(x[0])
         return np.array([1 - len(one & set(y)) / len(one | set(y)) if one or len(y) else 0.0 for y in ys[0]])
 
-    return Metric("jaccard", native, numeric)
+    return Metric("jaccard", native, numeric, costly=True)
 
 
 def discrete() -> Metric:
@@ -198,19 +218,26 @@ def from_score(score: Metric, c: float) -> Metric:
 
 
 def user(fn: Callable[[list, list], np.ndarray], name: str = "user", exact: bool = False) -> Metric:
-    """A metric given as a numpy function only; its Column form is an Arrow-batched UDF."""
-    import pandas as pd
+    """A metric given as a numpy function only. Its Column form is an Arrow-batched UDF over one struct of both payloads, which calls
+    fn once for each left object of a batch."""
 
     def native(a, b):
         n = len(a)
 
-        @F.pandas_udf("double")
-        def run(*s: pd.Series) -> pd.Series:
-            return pd.Series([float(fn([s[k].iloc[i] for k in range(n)], [[s[n + k].iloc[i]] for k in range(n)])[0]) for i in range(len(s[0]))])
+        def run(rows: pd.DataFrame) -> pd.Series:
+            columns = [rows.iloc[:, k].tolist() for k in range(2 * n)]
+            lots: dict[str, list[int]] = {}
+            for i, one in enumerate(zip(*columns[:n], strict=True)):
+                lots.setdefault(repr(one), []).append(i)
+            out = np.empty(len(rows))
+            for at in lots.values():
+                out[at] = fn([c[at[0]] for c in columns[:n]], [[c[i] for i in at] for c in columns[n:]])
+            return pd.Series(out)
 
-        return run(*a, *b)
+        run.__annotations__ = {"rows": pd.DataFrame, "return": pd.Series}
+        return F.pandas_udf(run, "double")(F.struct(*[x.alias(f"a{k}") for k, x in enumerate(a)], *[x.alias(f"b{k}") for k, x in enumerate(b)]))
 
-    return Metric(name, native, fn, exact)
+    return Metric(name, native, fn, exact, True)
 
 
 def table(distances: DataFrame) -> Callable[[DataFrame, str, str], DataFrame]:

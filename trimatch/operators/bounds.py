@@ -240,44 +240,68 @@ def couple_maps(left: DataFrame, right: DataFrame) -> DataFrame:
 
 
 def refresh(bounds: DataFrame, edges: DataFrame, ids: DataFrame, *, scope: str = "all", target: int | None = None) -> DataFrame:
-    """The map after new edges (i, j, d), applied one after another in the order of (i, j).
+    """The map after new edges (i, j, d).
 
-    scope "all" tightens every pair that isn't exact, from two joins on the edge's ends; "target" only pairs with `target`, an end of
-    every edge, leaving the others' bounds as they are."""
+    Edges are laid star by star: those around one object x first give the row of x, then every pair is tightened over x, which is
+    exact, as a path meets x once. An inserted object with all its distances is one round. scope "all" tightens every pair that isn't
+    exact; "target" only pairs with `target`, an end of every edge, leaving the others' bounds as they are."""
     full = ids.select(F.col("obj_id").alias("i")).join(ids.select(F.col("obj_id").alias("j")), F.col("i") > F.col("j")).join(bounds, ["i", "j"], "left")
     inf = F.lit(float("inf"))
     full = full.select("i", "j", F.coalesce("lb", F.lit(0.0)).alias("lb"), F.coalesce("ub", inf).alias("ub"), F.coalesce("exact", F.lit(False)).alias("exact"))
     ws = Workspace(bounds.sparkSession, "refresh")
-    for n, e in enumerate(canonical(edges).orderBy("i", "j").collect()):
-        x, y, w = e["i"], e["j"], F.lit(float(e["d"]))
+    new = ws.save(_stars(canonical(edges).filter("i <> j").groupBy("i", "j").agg(F.min("d").alias("d")), target if scope != "all" else None), "edges")
+    centres = [r["x"] for r in new.groupBy("x").agg(F.min(F.least("x", "y")).alias("_")).orderBy("x").limit(MAX_STARS + 1).collect()]
+    if len(centres) > MAX_STARS:
+        raise ValueError(f"new distances around more than {MAX_STARS} objects: rebuild the map instead")
+    for n, x in enumerate(centres):
         both = mirrored(full.select("i", "j", "lb", "ub")).unionByName(ids.select(F.col("obj_id").alias("i"), F.col("obj_id").alias("j"), F.lit(0.0).alias("lb"), F.lit(0.0).alias("ub")))
-        ends = both.filter(F.col("j").isin([x, y])).groupBy("i").agg(
-            *[F.max(F.when(F.col("j") == v, F.col(c))).alias(f"{c}_{t}") for v, t in ((x, "x"), (y, "y")) for c in ("lb", "ub")]
-        )
-        p, q = (ends.select(F.col("i").alias(s), *[F.col(c).alias(f"{s}_{c}") for c in ends.columns if c != "i"]) for s in ("i", "j"))
-        near = full if scope == "all" else full.filter((F.col("i") == target) | (F.col("j") == target))
-        wide = near.join(p, "i").join(q, "j")
-        lows, highs = [], []
-        for s, t in (("x", "y"), ("y", "x")):
-            lows += [w - F.col(f"i_ub_{s}") - F.col(f"j_ub_{t}"), F.col(f"i_lb_{s}") - w - F.col(f"j_ub_{t}"), F.col(f"j_lb_{t}") - w - F.col(f"i_ub_{s}")]
-            highs.append(F.col(f"i_ub_{s}") + w + F.col(f"j_ub_{t}"))
-        paid = (F.col("i") == x) & (F.col("j") == y)
-        tight = wide.select(
-            "i", "j",
-            F.when(paid, w).when(F.col("exact"), F.col("lb")).otherwise(F.greatest("lb", *lows)).alias("lb"),
-            F.when(paid, w).when(F.col("exact"), F.col("ub")).otherwise(F.least("ub", *highs)).alias("ub"),
-            (paid | F.col("exact")).alias("exact"),
+        star = new.filter(F.col("x") == x).select(F.col("y").alias("i"), "d")
+        # The row of x: over each new edge, and what it was.
+        over = both.join(star, "i").select("j", F.greatest(F.col("d") - F.col("ub"), F.col("lb") - F.col("d")).alias("lb"), (F.col("d") + F.col("ub")).alias("ub"))
+        row = over.unionByName(both.filter(F.col("i") == x).select("j", "lb", "ub")).groupBy("j").agg(F.greatest(F.lit(0.0), F.max("lb")).alias("lb"), F.min("ub").alias("ub"))
+        row = ws.save(row.filter(F.col("j") != x).join(star.withColumnRenamed("i", "j"), "j", "left"), f"row-{n}")
+        # Pairs with x take the row, with its paid distances; the others are tightened over x.
+        p, q = (row.select(F.col("j").alias(s), F.col("lb").alias(f"{s}_lb"), F.col("ub").alias(f"{s}_ub"), F.col("d").alias(f"{s}_d")) for s in ("i", "j"))
+        wide = full.join(p, "i", "left").join(q, "j", "left")
+        own = (F.col("i") == x) | (F.col("j") == x)
+        paid = F.when(F.col("i") == x, F.col("j_d")).when(F.col("j") == x, F.col("i_d"))
+        side = lambda c: F.when(F.col("i") == x, F.col(f"j_{c}")).otherwise(F.col(f"i_{c}"))
+        low = F.when(own, side("lb")).otherwise(F.greatest(F.col("i_lb") - F.col("j_ub"), F.col("j_lb") - F.col("i_ub")) if scope == "all" else F.col("lb"))
+        high = F.when(own, side("ub")).otherwise(F.col("i_ub") + F.col("j_ub") if scope == "all" else F.col("ub"))
+        full = ws.save(
+            wide.select(
+                "i", "j",
+                F.when(F.col("exact"), F.col("lb")).otherwise(F.coalesce(paid, F.greatest("lb", low))).alias("lb"),
+                F.when(F.col("exact"), F.col("ub")).otherwise(F.coalesce(paid, F.least("ub", high))).alias("ub"),
+                (F.col("exact") | paid.isNotNull()).alias("exact"),
+            ), f"map-{n}",
         )
-        if scope != "all":
-            tight = tight.unionByName(full.filter((F.col("i") != target) & (F.col("j") != target)))
-        full = ws.save(tight, f"map-{n}")
+        ws.drop(f"map-{n - 1}") if n else None
     return full.filter("lb > 0 or ub < double('Infinity')")
 
 
+#: Objects around which one refresh may lay new edges: each is a round.
+MAX_STARS = 1000
+
+
+def _stars(edges: DataFrame, target: int | None) -> DataFrame:
+    """(x, y, d): every new edge under one of its ends, the target or the end with more new edges."""
+    if target is not None:
+        return edges.select(F.lit(target).cast("long").alias("x"), F.when(F.col("i") == target, F.col("j")).otherwise(F.col("i")).alias("y"), "d")
+    degree = mirrored(edges).groupBy("i").agg(F.count("*").alias("n"))
+    at = edges.join(degree.select("i", F.col("n").alias("ni")), "i").join(degree.select(F.col("i").alias("j"), F.col("n").alias("nj")), "j")
+    first = F.col("ni") >= F.col("nj")
+    return at.select(F.when(first, F.col("i")).otherwise(F.col("j")).alias("x"), F.when(first, F.col("j")).otherwise(F.col("i")).alias("y"), "d")
+
+
 def coupled_map(known: DataFrame, ids: DataFrame, blocks: int) -> DataFrame:
     """Close each diagonal tile of a grid of `blocks` = side * side tiles by itself, then add the straddling distances by incremental
-    refresh. Equal to the closure of all known distances. For maps that one task can hold (MAX_LOCAL objects)."""
+    refresh. Equal to the closure of all known distances. Up to MAX_LOCAL objects the coupling runs in one task; beyond, the same map
+    comes from rounds over distributed tiles of that grid (close_bounds, "blocked")."""
     side = max(1, int(math.isqrt(blocks)))
+    n = ids.count()
+    if n > MAX_LOCAL:
+        return close_bounds(known, ids, strategy="blocked", b=-(-n // side))
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         all_ids = np.sort(pdf.loc[pdf["j"].isna(), "i"].to_numpy(np.int64))

@@ -1,23 +1,24 @@
 """Joins between two object sets R and S under one metric.
 
-Both sides are cut into cells by their nearest pivot; for each pair of cells the pivot intervals bound all its distances, and a
-pair of cells that the threshold rules out is never joined. What is left is an equi-join on the cell pair, a cheap object-level
-bound, and the metric."""
+Both sides are dealt into cells over the same pivots (see sweep); for each pair of cells the boxes of pivot distances bound all its
+distances, and a pair that the threshold rules out is never joined. What is left is an equi-join on the cell pair, the objects' own
+bounds, and the metric. Joins per object of R are queries whose targets are R."""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from trimatch.functions.bounds_expr import pivot_lower, pivot_upper
 from trimatch.operators import query
-from trimatch.operators.kernel import SLACK, Spec
-from trimatch.operators.known import choose_pivots, pivot_map
+from trimatch.operators.kernel import Spec
+from trimatch.operators.known import choose_pivots
 from trimatch.operators.space import MetricSpace, small
+from trimatch.operators.sweep import Grid, box_pairs, build_grid, cell_join
 from trimatch.plans.storage import Workspace
 
-#: Cells on a side are at most the number of pivots, so the table of cell pairs has at most its square of rows.
-PIVOTS = 16
+PIVOTS = 8
+#: Objects of a cell, and how many promising pairs of bands and of cells give the k closest (farthest) pairs their threshold.
+CELL_ROWS, HEAD_PAIRS = 256, 4
 
 
 def orient(left: MetricSpace, right: MetricSpace) -> tuple[MetricSpace, MetricSpace, bool]:
@@ -26,61 +27,30 @@ def orient(left: MetricSpace, right: MetricSpace) -> tuple[MetricSpace, MetricSp
     return (right, left, True) if swap else (left, right, False)
 
 
-def _side(space: MetricSpace, pivots: list, of: MetricSpace, p: str) -> DataFrame:
-    rows = pivot_map(of, pivots, space.slim())
-    cell = (F.array_position("pd", F.array_min("pd")) - 1).cast("int")
-    return rows.select(F.col("obj_id").alias(f"{p}_id"), F.col("pd").alias(f"{p}_pd"), cell.alias(f"{p}_cell"), *[F.col(c).alias(f"{p}_{c}") for c in space.payload])
-
-
-def _cells(rows: DataFrame, p: str, n: int) -> DataFrame:
-    """One row a cell: its size and its interval of distances to every pivot."""
-    parts = [f(F.get(f"{p}_pd", F.lit(i))) for i in range(n) for f in (F.min, F.max)]
-    df = rows.groupBy(f"{p}_cell").agg(F.count("*").alias(f"{p}_n"), F.array(*parts[0::2]).alias(f"{p}_low"), F.array(*parts[1::2]).alias(f"{p}_high"))
-    return df
-
-
-def _cell_pairs(r: DataFrame, s: DataFrame, n: int, near: bool) -> DataFrame:
-    """(r_cell, s_cell, bound): the least (near) or greatest distance that two cells' intervals allow."""
-    pairs = _cells(r, "r", n).join(F.broadcast(_cells(s, "s", n)))
-    gaps = [F.greatest(F.get("r_low", F.lit(i)) - F.get("s_high", F.lit(i)), F.get("s_low", F.lit(i)) - F.get("r_high", F.lit(i)), F.lit(0.0)) for i in range(n)]
-    sums = [F.get("r_high", F.lit(i)) + F.get("s_high", F.lit(i)) for i in range(n)]
-    bound = (F.greatest(*gaps, F.lit(0.0)) if near else F.least(*sums, F.lit(float("inf")))) if n else F.lit(0.0 if near else float("inf"))
-    return pairs.select("r_cell", "s_cell", bound.alias("bound"))
-
-
-def _candidates(r: DataFrame, s: DataFrame, cells: DataFrame, limit: float, near: bool, loose: bool, R: MetricSpace) -> DataFrame:
-    """Paid pairs (r_id, s_id, dist) among the cell pairs, after the object-level bound."""
-    slack = SLACK * max(1.0, abs(limit)) if loose and limit not in (float("inf"), float("-inf")) else 0.0
-    pairs = r.join(F.broadcast(cells.select("r_cell", "s_cell")), "r_cell").join(s, "s_cell")
-    if near:
-        alive = pivot_lower("r_pd", "s_pd") <= limit + slack
-    else:
-        alive = pivot_upper("r_pd", "s_pd") >= limit - slack
-    d = R.metric.column([F.col(f"r_{c}") for c in R.payload], [F.col(f"s_{c}") for c in R.payload])
-    return pairs.filter(alive).select("r_id", "s_id", d.cast("double").alias("dist"))
+def _grids(R: MetricSpace, S: MetricSpace, ws: Workspace, pivots: int, same: bool) -> tuple[Grid, Grid] | None:
+    """Both sides over pivots of S; None where a side is empty."""
+    chosen = choose_pivots(S, pivots)
+    if not chosen or R.slim().isEmpty():
+        return None
+    s = build_grid(S, chosen, ws, "s", CELL_ROWS)
+    return (s, s) if same else (build_grid(R, chosen, ws, "r", CELL_ROWS), s)
 
 
-def _prepared(R: MetricSpace, S: MetricSpace, ws: Workspace, pivots: int) -> tuple[DataFrame, DataFrame, int]:
-    chosen = choose_pivots(S, pivots)
-    return ws.save(_side(R, chosen, S, "r"), "r"), ws.save(_side(S, chosen, S, "s"), "s"), len(chosen)
+def _no_pairs(R: MetricSpace) -> DataFrame:
+    return R.objects.sparkSession.createDataFrame([], "r_id long, s_id long, dist double")
 
 
-def _extreme_pairs(R: MetricSpace, S: MetricSpace, k: int, near: bool, pivots: int, apart=None) -> DataFrame:
+def _extreme_pairs(R: MetricSpace, S: MetricSpace, k: int, near: bool, pivots: int, same: bool = False) -> DataFrame:
     ws = Workspace(R.objects.sparkSession, "pairs")
-    r, s, n = _prepared(R, S, ws, pivots)
-    cells = ws.save(_cell_pairs(r, s, n, near), "cells")
+    grids = _grids(R, S, ws, pivots, same)
+    if grids is None:
+        return _no_pairs(R)
     by = [F.col("dist") if near else F.col("dist").desc(), "r_id", "s_id"]
-    apart = F.lit(True) if apart is None else apart
-    # First wave: the most promising cell pairs that hold enough pairs; its k-th distance is the threshold of the second.
-    first = cells.orderBy(F.col("bound") if near else F.col("bound").desc(), "r_cell", "s_cell").limit(max(2, n))
-    limit = float("inf") if near else float("-inf")
-    best = _candidates(r, s, first, limit, near, True, R).filter(apart).orderBy(*by).limit(k)
-    found = [x["dist"] for x in best.select("dist").collect()]
-    if len(found) == k:
-        limit = found[-1]
-        slack = SLACK * max(1.0, abs(limit))
-        cells = cells.filter(F.col("bound") <= limit + slack if near else F.col("bound") >= limit - slack)
-    return _candidates(r, s, cells, limit, near, True, R).filter(apart).orderBy(*by).limit(k)
+    # First the most promising pairs of cells; their k-th distance is the threshold of the rest.
+    first = ws.save(box_pairs(*grids, near, same=same, heads=HEAD_PAIRS), "heads")
+    found = cell_join(*grids, first, near, None, same=same).orderBy(*by).limit(k).agg(F.count("*"), (F.max if near else F.min)("dist")).first()
+    limit = found[1] if found[0] == k else None
+    return cell_join(*grids, box_pairs(*grids, near, limit, same=same), near, limit, same=same).orderBy(*by).limit(k)
 
 
 def closest_pairs(R: MetricSpace, S: MetricSpace, k: int = 1, *, pivots: int = PIVOTS) -> DataFrame:
@@ -100,16 +70,13 @@ def farthest_pair(R: MetricSpace, S: MetricSpace, *, pivots: int = PIVOTS) -> Da
     return farthest_pairs(R, S, 1, pivots=pivots)
 
 
-def _eps_join(R: MetricSpace, S: MetricSpace, eps: float, near: bool, inclusive: bool, nested: bool, pivots: int, apart=None) -> DataFrame:
+def _eps_join(R: MetricSpace, S: MetricSpace, eps: float, near: bool, inclusive: bool, nested: bool, pivots: int, same: bool = False) -> DataFrame:
     ws = Workspace(R.objects.sparkSession, "eps")
-    r, s, n = _prepared(R, S, ws, pivots)
-    cells = _cell_pairs(r, s, n, near)
-    slack = SLACK * max(1.0, eps)
-    cells = cells.filter(F.col("bound") <= eps + slack if near else F.col("bound") >= eps - slack)
     spec = Spec("within" if near else "beyond", eps=eps, inclusive=inclusive)
-    found = query.ranked(_candidates(r, s, cells, eps, near, True, R), spec, "r_id", "s_id").drop("rank")
-    if apart is not None:
-        found = found.filter(apart)
+    grids = _grids(R, S, ws, pivots, same)
+    found = _no_pairs(R)
+    if grids is not None:
+        found = query.ranked(cell_join(*grids, box_pairs(*grids, near, eps, same=same), near, eps, same=same), spec, "r_id", "s_id").drop("rank")
     return nest(found) if nested else found
 
 
@@ -129,7 +96,8 @@ def beyond_join(R: MetricSpace, S: MetricSpace, eps: float, *, inclusive: bool =
 
 
 def _per_object(R: MetricSpace, S: MetricSpace, spec: Spec, mode: str, **options) -> DataFrame:
-    targets = R.slim().withColumnRenamed("obj_id", "target_id")
+    own = [F.col(a).alias(b) for a, b in zip(R.payload, S.payload, strict=True)]
+    targets = R.slim().select(F.col("obj_id").alias("target_id"), *own)
     found = query.match(S, targets, spec, mode=mode, **options).answers
     return found.select(F.col("target_id").alias("r_id"), F.col("obj_id").alias("s_id"), "dist", "rank")
 
@@ -152,12 +120,12 @@ def worst_match_join(R: MetricSpace, S: MetricSpace, *, mode: str = "head_sweep"
 
 
 def self_closest_pairs(R: MetricSpace, k: int = 1, *, pivots: int = PIVOTS) -> DataFrame:
-    return _extreme_pairs(R, R, k, True, pivots, F.col("r_id") < F.col("s_id"))
+    return _extreme_pairs(R, R, k, True, pivots, True)
 
 
 def self_within(R: MetricSpace, eps: float, *, inclusive: bool = False, pivots: int = PIVOTS) -> DataFrame:
     """Pairs r_id < s_id of one set nearer than eps."""
-    return _eps_join(R, R, eps, True, inclusive, False, pivots, F.col("r_id") < F.col("s_id"))
+    return _eps_join(R, R, eps, True, inclusive, False, pivots, True)
 
 
 def brute_force_join(R: MetricSpace, S: MetricSpace, spec: Spec | None = None) -> DataFrame:

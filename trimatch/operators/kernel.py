@@ -13,6 +13,8 @@ CLOSEST, FARTHEST, WITHIN, BEYOND = ("k_closest", "closest"), ("k_farthest", "fa
 KINDS = CLOSEST + WITHIN + FARTHEST + BEYOND
 #: Relative slack against rounding noise where a bound is compared with a threshold.
 SLACK = 1e-9
+#: Which objects the start step pays for.
+STARTS = ("first", "random", "pick", "centres")
 
 
 def seed_dense(n: int, i: np.ndarray, j: np.ndarray, d: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -81,6 +83,10 @@ class Spec:
             raise ValueError("within and beyond need eps >= 0")
         if self.ties not in ("id", "any", "all"):
             raise ValueError("ties must be id, any or all")
+        if self.start not in STARTS:
+            raise ValueError(f"start must be one of {STARTS}")
+        if self.accept_by_bound and self.ranked:
+            raise ValueError("only within and beyond accept by bound")
 
     @property
     def ranked(self) -> bool:
@@ -107,7 +113,7 @@ class Spec:
         return ub >= t - slack if loose else ub > t
 
 
-RULES = ("LLB", "GLB", "LUB", "GUB", "random", "auto")
+RULES = ("LLB", "GLB", "LUB", "GUB", "random", "auto", "hybrid", "middle")
 
 
 def order_keys(rule: str, lb: np.ndarray, ub: np.ndarray, ids: np.ndarray, near: bool, dice: np.ndarray, hint: np.ndarray | None = None) -> np.ndarray:
@@ -126,6 +132,8 @@ class Run:
     #: (stage, picked, live afterwards, threshold, paid so far); stage 0 is the start step.
     trace: list[tuple[int, int, int, float, int]] = field(default_factory=list)
     order: list[int] = field(default_factory=list)
+    #: The distances paid for, in that order.
+    dists: list[float] = field(default_factory=list)
     pair_updates: int = 0
     work_slots: int = 0
 
@@ -148,11 +156,13 @@ def run_query(
     seed: int = 0,
     first: list[int] | None = None,
     hint: np.ndarray | None = None,
+    bound: float | None = None,
 ) -> Run:
     """Staged elimination for one target. pay(places) gives exact distances and is called once for every object at most.
 
     The first `delay` stages pay one object, later ones `width`. scope: "all" refreshes the whole augmented map, "target" the
-    target's row, "live" the row's live entries. first: places to pay in the start step (spec.start otherwise)."""
+    target's row, "live" the row's live entries. first: places to pay in the start step (else spec.start: "first" the least ids, "random",
+    "pick" one after another by the rule). hint: an estimate for each place (hybrid). bound: a threshold carried from elsewhere."""
     n = len(ids)
     tlb, tub, dist = np.zeros(n), np.full(n, np.inf), np.full(n, np.nan)
     live = np.ones(n, bool)
@@ -161,13 +171,15 @@ def run_query(
         glb, gub = (np.pad(a, ((0, 1), (0, 1)), constant_values=f) for a, f in ((lb, 0.0), (ub, np.inf)))
         gub[n, n] = 0
     dice = lambda stage: np.random.default_rng([seed, int(ids.sum()) % (1 << 31), stage]).random(n)
-    xi = np.inf if spec.near else -np.inf
+    worst = (np.inf if spec.near else -np.inf) if bound is None else bound
+    xi = worst
 
     def take(places: np.ndarray) -> None:
         nonlocal tlb, tub, xi
         w = pay(places)
         dist[places], live[places] = w, False
         run.order += [int(p) for p in places]
+        run.dists += [float(d) for d in w]
         if scope == "all":
             for p, d in zip(places, w, strict=True):
                 run.pair_updates += refresh_all(glb, gub, n, int(p), float(d))
@@ -182,7 +194,7 @@ def run_query(
         if spec.ranked:
             known = np.sort(dist[~np.isnan(dist)])
             if len(known) >= spec.k:
-                xi = known[spec.k - 1] if spec.near else known[-spec.k]
+                xi = min(worst, known[spec.k - 1]) if spec.near else max(worst, known[-spec.k])
 
     def drop() -> None:
         live[~spec.alive(tlb, tub, xi)] = False
@@ -196,7 +208,15 @@ def run_query(
     if spec.ranked and n:
         k = min(spec.k, n)
         order = np.argsort(ids, kind="stable") if spec.start != "random" else np.argsort(dice(0), kind="stable")
-        take(np.array(first[:k] if first else order[:k]))
+        if first:
+            order = np.array([*first, *[p for p in order if p not in set(first)]])
+        if spec.start == "pick" and not first:
+            take(order[:1])
+            for _ in range(k - 1):
+                at = np.flatnonzero(live)
+                take(at[order_keys(rule, tlb[at], tub[at], ids[at], spec.near, dice(0)[at], None if hint is None else np.abs(hint[at]))[:1]])
+        else:
+            take(order[:k])
         drop()
         run.trace.append((0, k, int(live.sum()), xi, run.paid))
     else:

@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import json
+
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.types import StructField, StructType
+from pyspark.sql.types import ArrayType, DataType, MapType, StructField, StructType
 
 from trimatch.operators.space import MetricSpace, small
 
@@ -43,6 +45,10 @@ def pick_key(*cols, seed: int | str = 0):
     return F.md5(F.concat_ws(":", *[F.col(c).cast("string") for c in cols], F.lit(str(seed))))
 
 
+#: Hexadecimal digits that name a lot of pairs: 4096 lots, counted on the driver.
+LOT_DIGITS = 3
+
+
 def sample_known(source: MetricSpace | DataFrame, density: float, seed: int = 0) -> DataFrame:
     """A share of the pairs: the first ceil(density * pairs) in the order of pick_key. From a space or from known rows."""
     if not 0 <= density <= 1:
@@ -52,7 +58,18 @@ def sample_known(source: MetricSpace | DataFrame, density: float, seed: int = 0)
         pairs = ids.select(F.col("obj_id").alias("i")).join(small(ids.select(F.col("obj_id").alias("j"))), F.col("i") > F.col("j"))
     else:
         pairs = canonical(source)
-    chosen = pairs.orderBy(pick_key("i", "j", seed=seed), "i", "j").limit(-int(-density * pairs.count() // 1))
+    key = pick_key("i", "j", seed=seed)
+    lots = pairs.groupBy(F.substring(key, 1, LOT_DIGITS).alias("lot")).agg(F.count("*").alias("rows")).orderBy("lot").collect()
+    due = -int(-density * sum(r["rows"] for r in lots) // 1)
+    # Whole lots by their first digits, and of the lot that holds the last due pair its first ones: only that lot is sorted.
+    for r in lots:
+        if r["rows"] >= due:
+            lot = F.substring(key, 1, LOT_DIGITS)
+            chosen = pairs.filter(lot < r["lot"]).unionByName(pairs.filter(lot == r["lot"]).orderBy(key, "i", "j").limit(due))
+            break
+        due -= r["rows"]
+    else:
+        chosen = pairs.limit(0)
     if isinstance(source, MetricSpace):
         a, b = source.renamed("a_", "i"), source.renamed("b_", "j")
         chosen = chosen.join(a, "i").join(b, "j").select("i", "j", source.distance("a_", "b_").cast("double").alias("d"))
@@ -69,14 +86,29 @@ def choose_pivots(space: MetricSpace, count: int = 8, seed: int = 0) -> list:
     return space.slim().orderBy(pick_key("obj_id", seed=seed), "obj_id").limit(count).collect()
 
 
+def literal(value, kind: DataType) -> Column:
+    """A payload value as a constant of its type."""
+    if isinstance(kind, StructType):
+        return F.struct(*[literal(value[f.name], f.dataType).alias(f.name) for f in kind])
+    if isinstance(kind, MapType):
+        parts = [x for k, v in value.items() for x in (literal(k, kind.keyType), literal(v, kind.valueType))]
+        return (F.create_map(*parts) if parts else F.create_map()).cast(kind.simpleString())
+    if isinstance(kind, ArrayType):
+        # One constant, folded by the optimiser, however long the array is.
+        return F.from_json(F.lit(json.dumps({"v": list(value)})), StructType([StructField("v", kind)]))["v"]
+    return F.lit(value).cast(kind.simpleString())
+
+
+def pivot_columns(space: MetricSpace, pivots: list, columns: list[Column]) -> list[Column]:
+    """The distance to each pivot of the object whose payload the columns hold: expressions only, no join."""
+    types = [f.dataType for f in space.slim().schema][1:]
+    # By place: two spaces under one metric may name their payload differently.
+    return [space.metric.column(columns, [literal(v, t) for v, t in zip(p[1:], types, strict=True)]).cast("double") for p in pivots]
+
+
 def pivot_map(space: MetricSpace, pivots: list, frame: DataFrame | None = None) -> DataFrame:
     """Adds `pd`, array<double> of distances to the pivots in order, to the space's objects or to another frame of the payload."""
     frame = space.slim() if frame is None else frame
     if not pivots:
         return frame.withColumn("pd", F.array().cast("array<double>"))
-    # One row that holds every pivot's payload side by side, so that any payload type stays a column and nothing is spelled out.
-    types = {f.name: f.dataType for f in space.slim().schema}
-    fields = [StructField(f"_p{n}_{c}", types[c]) for n in range(len(pivots)) for c in space.payload]
-    row = frame.sparkSession.createDataFrame([tuple(p[c] for p in pivots for c in space.payload)], StructType(fields))
-    near = [space.metric.column([F.col(c) for c in space.payload], [F.col(f"_p{n}_{c}") for c in space.payload]).cast("double") for n in range(len(pivots))]
-    return frame.crossJoin(F.broadcast(row)).withColumn("pd", F.array(*near)).drop(*[f.name for f in fields])
+    return frame.withColumn("pd", F.array(*pivot_columns(space, pivots, [F.col(c) for c in space.payload])))

@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from trimatch.operators.kernel import Spec
 from trimatch.operators.known import choose_pivots, pivot_map
-from trimatch.operators.query import MatchResult, match
+from trimatch.operators.query import MatchResult, match, ranked
 from trimatch.operators.space import MetricSpace, small
+from trimatch.operators.sweep import thresholds
 from trimatch.plans.storage import Workspace
 
 
@@ -23,10 +26,30 @@ def assign(space: MetricSpace, parts: int, by: str = "hash", max_group: int = 20
     return cells.join(F.broadcast(sizes), "cell").select("obj_id", (F.col("cell") * 100_000 + cut).alias("subdb_id"))
 
 
-def partitioned_match(space: MetricSpace, targets: DataFrame, spec: Spec, *, parts: int = 8, by: str = "hash", known: DataFrame | None = None, **options) -> MatchResult:
-    """Each sub-database runs the staged scheme on its own map; ranked answers are compared, others united."""
+def partitioned_match(space: MetricSpace, targets: DataFrame, spec: Spec, *, parts: int = 8, by: str = "hash", known: DataFrame | None = None, carry: bool = False, **options) -> MatchResult:
+    """Each sub-database runs the staged scheme on its own map; ranked answers are compared, others united.
+
+    carry (ranked kinds): sub-databases are asked in waves, one, then two, four and so on, and each target's k-th distance so far is
+    the threshold that the next wave starts from."""
     ws = Workspace(targets.sparkSession, "parts")
-    return match(space, targets, spec, mode="kernel", known=known, parts=ws.save(assign(space, parts, by), "assigned"), **options)
+    assigned = ws.save(assign(space, parts, by), "assigned")
+    if not carry or not spec.ranked:
+        return match(space, targets, spec, mode="kernel", known=known, parts=assigned, **options)
+    numbers = sorted(r["subdb_id"] for r in assigned.select("subdb_id").distinct().collect())  # at most max(parts, cells' cuts)
+    best, bound, sums, paid, at, size = None, None, [], [], 0, 1
+    while at < len(numbers):
+        now = assigned.filter(F.col("subdb_id").isin(numbers[at : at + size]))
+        done = match(space, targets, spec, mode="kernel", known=known, parts=now, bound=bound, **options)
+        found = done.answers.drop("rank")
+        best = ws.save(ranked(found if best is None else best.unionByName(found), spec).drop("rank"), f"best-{at}")
+        bound = thresholds(best, spec).withColumnRenamed("xi", "bound")
+        sums.append(done.measures)
+        paid.append(done.paid)
+        at, size = at + size, 2 * size
+    if best is None:
+        return match(space, targets, spec, mode="kernel", known=known, parts=assigned, **options)
+    every = reduce(DataFrame.unionByName, sums).groupBy("target_id").agg(*[F.sum(c).alias(c) for c in ("n", "n_paid", "time_units", "work_slots", "pair_updates")])
+    return MatchResult(ranked(best, spec), None, every.withColumn("perfo", 100.0 * F.col("n_paid") / F.greatest("n", F.lit(1))), reduce(DataFrame.unionByName, paid))
 
 
 def cluster_centres(space: MetricSpace, clusters: DataFrame) -> DataFrame:
@@ -41,5 +64,5 @@ def cluster_centres(space: MetricSpace, clusters: DataFrame) -> DataFrame:
 
 def centre_first(space: MetricSpace, centres: DataFrame, targets: DataFrame, k: int) -> DataFrame:
     """(target_id, obj_id): the k cluster centres nearest to each target, to be paid first."""
-    c = MetricSpace(space.slim().join(small(centres.select("obj_id")), "obj_id"), space.payload, space.metric)
+    c = MetricSpace(space.slim().join(centres.select("obj_id"), "obj_id"), space.payload, space.metric)
     return match(c, targets, Spec("k_closest", k=k), mode="brute").answers.select("target_id", "obj_id")

@@ -1,10 +1,13 @@
-"""The six queries over a batch of targets, in four physical modes with the same answers.
+"""The six queries over a batch of targets, in five physical modes with the same answers.
 
 brute      pay for every object.
 kernel     staged elimination per target in Python tasks, one for each (sub-database, batch of targets); the map is closed there.
 lockstep   staged elimination as DataFrame rounds, all targets together.
-head_sweep pivot distances are the paid head; bounds from them give each target a threshold, and one wide sweep pays for the
-           objects that it leaves. Nothing but pivots and thresholds is broadcast. The default at scale.
+head_sweep pivot distances and the most promising cells are the paid head, which gives each target a threshold; one wide sweep
+           pays for the objects that it leaves (see sweep). The default at scale.
+ordered    head_sweep whose sweep goes in waves of cells by their bounds, with the threshold carried from wave to wave.
+
+An option that a mode can't honour is refused.
 """
 
 from __future__ import annotations
@@ -16,11 +19,11 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from trimatch.functions.bounds_expr import pivot_lower, pivot_upper
 from trimatch.operators import kernel
 from trimatch.operators.kernel import RULES, SLACK, Spec
-from trimatch.operators.known import canonical, choose_pivots, mirrored, pivot_map
+from trimatch.operators.known import canonical, choose_pivots, known_from, mirrored
 from trimatch.operators.space import MetricSpace, small
+from trimatch.operators.sweep import sweep
 from trimatch.plans.storage import Workspace
 
 
@@ -32,6 +35,12 @@ class MatchResult:
     answers: DataFrame
     trace: DataFrame | None
     measures: DataFrame
+    #: (target_id, obj_id, dist): what was paid for and can be retained.
+    paid: DataFrame | None = None
+
+    def retained(self) -> DataFrame:
+        """The paid distances as known pairs (i, j, d), for maps that hold the targets as well."""
+        return known_from(self.paid.select(F.col("target_id").alias("i"), F.col("obj_id").alias("j"), F.col("dist").alias("d")))
 
 
 def ranked(pairs: DataFrame, spec: Spec, owner: str = "target_id", item: str = "obj_id") -> DataFrame:
@@ -50,8 +59,7 @@ def ranked(pairs: DataFrame, spec: Spec, owner: str = "target_id", item: str = "
 
 def _pairs(space: MetricSpace, targets: DataFrame, spec: Spec) -> DataFrame:
     """Every (target, object) pair with both payloads; the targets are broadcast after their rows are counted."""
-    t = targets.select(F.col("target_id").cast("long"), *[F.col(c).alias(f"t_{c}") for c in space.payload])
-    o = space.renamed("o_", "obj_id")
+    t, o = space.asked(targets, "t_"), space.renamed("o_", "obj_id")
     apart = F.col("target_id") != F.col("obj_id") if spec.exclude_self else F.lit(True)
     return o.join(small(t), apart)
 
@@ -102,22 +110,28 @@ def _kernel_group(space_payload, numeric, spec: Spec, options: dict, mine: pd.Da
             kernel.close_dense(lb, ub)
     columns = [c.split()[0] for c in OUT.split(", ")]
     out = []
+    estimate = None if options["hint"] is None else lambda v: len(v) if isinstance(v, str) else float(v)
     for row in targets.to_dict("records"):
         t, one = int(row["obj_id"]), own(row)
         keep = np.flatnonzero(ids != t) if spec.exclude_self else np.arange(n)
+        chosen = row["first"] if row["first"] is not None and len(row["first"]) else ()
+        first = np.flatnonzero(np.isin(ids[keep], np.asarray(list(chosen), np.int64))).tolist()
+        hint = None if estimate is None else np.array([estimate(objects[options["hint"]][i]) - estimate(row[options["hint"]]) for i in keep], float)
+        bound = None if pd.isna(row["bound"]) else float(row["bound"])
         sub = np.ix_(keep, keep)
         held = [[p[i] for i in keep] for p in payload]
         run = kernel.run_query(
             lambda at, one=one, held=held: np.asarray(numeric(one, [[p[i] for i in at] for p in held]), float),
             lb[sub], ub[sub], ids[keep], spec, rule=options["rule"], scope=options["scope"], width=options["width"], delay=options["delay"], seed=options["seed"],
+            first=first, hint=hint, bound=bound,
         )
         out.append(_rows("a", t, obj_id=[a for a, _ in run.answers], dist=[d for _, d in run.answers], rank=range(1, len(run.answers) + 1) if spec.ranked else [None] * len(run.answers)))
         trace = np.array([(s, p, live, xi, paid) for s, p, live, xi, paid in run.trace], float)
         out.append(_rows("t", t, stage=trace[:, 0].astype(int), picked=trace[:, 1].astype(int), n_live=trace[:, 2].astype(int), xi=trace[:, 3], n_paid=trace[:, 4].astype(int)))
         out.append(_rows("m", t, n=[len(keep)], n_paid=[run.paid], time_units=[len(run.trace) - 1], work_slots=[run.work_slots], pair_updates=[run.pair_updates]))
-        out.append(_rows("p", t, obj_id=ids[keep][run.order]))
+        out.append(_rows("p", t, obj_id=ids[keep][run.order], dist=run.dists))
     if not out:
-        return pd.DataFrame({c: [] for c in columns})
+        return pd.DataFrame({c: [] for c in columns}, dtype=object)
     return pd.concat(out, ignore_index=True).reindex(columns=columns)
 
 
@@ -127,11 +141,21 @@ def _kernel(space: MetricSpace, targets: DataFrame, spec: Spec, known, options:
     slim = space.slim()
     split = slim.withColumn("subdb_id", F.lit(0)) if parts is None else slim.join(parts, "obj_id")
     subdbs = split.select("subdb_id").distinct()
-    asked = targets.select(F.col("target_id").cast("long").alias("obj_id"), *space.payload).crossJoin(small(subdbs))
+    asked = space.asked(targets)
+    if options["first"] is not None:
+        chosen = options["first"].groupBy("target_id").agg(F.collect_list("obj_id").alias("first"))
+        asked = asked.join(chosen, "target_id", "left")
+    else:
+        asked = asked.withColumn("first", F.lit(None).cast("array<long>"))
+    if options["bound"] is not None:
+        asked = asked.join(options["bound"].select("target_id", "bound"), "target_id", "left")
+    else:
+        asked = asked.withColumn("bound", F.lit(None).cast("double"))
+    asked = asked.withColumnRenamed("target_id", "obj_id").join(small(subdbs))
     asked = asked.withColumn("batch", F.pmod(F.xxhash64("obj_id"), F.lit(options["batches"])))
     batches = targets.sparkSession.range(options["batches"]).select(F.col("id").alias("batch"))
     objects = split.crossJoin(F.broadcast(batches))
-    mine = objects.withColumn("is_object", F.lit(True)).unionByName(asked.withColumn("is_object", F.lit(False)))
+    mine = objects.withColumn("is_object", F.lit(True)).unionByName(asked.withColumn("is_object", F.lit(False)), allowMissingColumns=True)
     options = options | {"full": known is None}
     if known is None:
         pairs = targets.sparkSession.createDataFrame([], "subdb_id int, batch long, i long, j long, d double")
@@ -143,7 +167,9 @@ def _kernel(space: MetricSpace, targets: DataFrame, spec: Spec, known, options:
     def run(mine: pd.DataFrame, known: pd.DataFrame) -> pd.DataFrame:
         return _kernel_group(payload, numeric, spec, options, mine, known)
 
-    rows = ws.save(mine.groupBy("subdb_id", "batch").cogroup(pairs.groupBy("subdb_id", "batch")).applyInPandas(run, OUT), "runs")
+    # Both sides come from the same split: the keys of one get names of their own.
+    pairs = pairs.select(F.col("subdb_id").alias("_subdb"), F.col("batch").alias("_batch"), "i", "j", "d")
+    rows = ws.save(mine.groupBy("subdb_id", "batch").cogroup(pairs.groupBy("_subdb", "_batch")).applyInPandas(run, OUT), "runs")
     answers = rows.filter("tag = 'a'").select("target_id", "obj_id", "dist", "rank")
     if parts is not None and spec.ranked:
         answers = ranked(answers.drop("rank"), spec)
@@ -151,20 +177,17 @@ def _kernel(space: MetricSpace, targets: DataFrame, spec: Spec, known, options:
     measures = rows.filter("tag = 'm'").groupBy("target_id").agg(*sums)
     measures = measures.withColumn("perfo", 100.0 * F.col("n_paid") / F.greatest("n", F.lit(1)))
     trace = rows.filter("tag = 't'").select("target_id", "stage", "picked", "n_live", "xi", "n_paid")
-    return MatchResult(answers, trace, measures)
+    return MatchResult(answers, trace, measures, rows.filter("tag = 'p'").select("target_id", "obj_id", "dist"))
 
 
 # -------------------------------------------------------------------------------------------------------------- lockstep
 
-STATE = "target_id long, obj_id long, lb double, ub double, dist double, live boolean"
-
-
 def _order(rule: str, spec: Spec, stage: int, seed: int):
     if rule == "auto":
         rule = "LLB" if spec.near else "GUB"
     lb, ub = F.col("lb"), F.col("ub")
     dice = F.md5(F.concat_ws(":", F.lit(str(seed)), "target_id", F.lit(str(stage)), "obj_id"))
-    return {"LLB": [lb, ub], "GLB": [lb.desc(), ub], "LUB": [ub, lb.desc()], "GUB": [ub.desc(), lb.desc()], "random": [dice]}[rule] + [F.col("obj_id")]
+    return {"LLB": [lb, ub], "GLB": [lb.desc(), ub], "LUB": [ub, lb.desc()], "GUB": [ub.desc(), lb.desc()], "random": [dice], "middle": [lb + F.least(ub, F.lit(1e300))], "hybrid": [lb, F.col("hint")]}[rule] + [F.col("obj_id")]
 
 
 def _lockstep(space: MetricSpace, targets: DataFrame, spec: Spec, bounds: DataFrame, options: dict) -> MatchResult:
@@ -172,15 +195,23 @@ def _lockstep(space: MetricSpace, targets: DataFrame, spec: Spec, bounds: DataFr
     ws = Workspace(targets.sparkSession, "lockstep")
     both = mirrored(bounds.select("i", "j", "lb", "ub"))
     both = ws.save(both.select(F.col("i").alias("y"), F.col("j").alias("obj_id"), F.col("lb").alias("mlb"), F.col("ub").alias("mub")), "map")
-    objects, t = space.renamed("o_", "obj_id"), targets.select(F.col("target_id").cast("long"), *[F.col(c).alias(f"t_{c}") for c in space.payload])
+    objects, t = space.renamed("o_", "obj_id"), space.asked(targets, "t_")
     inf = float("inf")
-    state = _pairs(space, targets, spec).select("target_id", "obj_id", F.lit(0.0).alias("lb"), F.lit(inf).alias("ub"), F.lit(None).cast("double").alias("dist"), F.lit(True).alias("live"))
+    hint = F.lit(0.0)
+    if options["hint"] is not None:
+        value = F.length if dict(space.slim().dtypes)[options["hint"]] == "string" else F.col
+        hint = F.abs(value(f"t_{options['hint']}") - value(f"o_{options['hint']}")).cast("double")
+    state = _pairs(space, targets, spec).select("target_id", "obj_id", F.lit(0.0).alias("lb"), F.lit(inf).alias("ub"), F.lit(None).cast("double").alias("dist"), F.lit(True).alias("live"), hint.alias("hint"))
+    if options["first"] is not None:
+        state = state.join(options["first"].select("target_id", "obj_id", F.lit(True).alias("first")), ["target_id", "obj_id"], "left")
+    else:
+        state = state.withColumn("first", F.lit(None).cast("boolean"))
     state = ws.save(state, "state-0")
     n = space.slim().count()
     traces, stage = [], 0 if spec.ranked else 1
     while True:
         if stage == 0:
-            p, order = spec.k, [F.col("obj_id")]
+            p, order = spec.k, _order("random", spec, 0, options["seed"]) if spec.start == "random" else [F.col("first").isNull(), F.col("obj_id")]
         else:
             p, order = (1 if stage <= options["delay"] else options["width"]), _order(options["rule"], spec, stage, options["seed"])
         picks = state.filter("live").withColumn("_k", F.row_number().over(Window.partitionBy("target_id").orderBy(*order))).filter(F.col("_k") <= p).select("target_id", "obj_id")
@@ -192,7 +223,7 @@ def _lockstep(space: MetricSpace, targets: DataFrame, spec: Spec, bounds: DataFr
         dist = F.coalesce("dist", "w")
         new = new.select(
             "target_id", "obj_id", F.coalesce(F.col("dist"), F.col("w"), F.greatest("lb", "low")).alias("lb"), F.coalesce(F.col("dist"), F.col("w"), F.least("ub", "high")).alias("ub"),
-            dist.alias("dist"), (F.col("live") & F.col("w").isNull()).alias("live"),
+            dist.alias("dist"), (F.col("live") & F.col("w").isNull()).alias("live"), "hint", "first",
         )
         if spec.ranked:
             top = new.filter("dist is not null").withColumn("_k", F.row_number().over(Window.partitionBy("target_id").orderBy(F.col("dist") if spec.near else F.col("dist").desc(), "obj_id")))
@@ -218,48 +249,26 @@ def _lockstep(space: MetricSpace, targets: DataFrame, spec: Spec, bounds: DataFr
         trace = trace.unionByName(other)
     paid = state.filter("dist is not null")
     measures = _measures(targets, paid, n, spec)
-    return MatchResult(ranked(paid.select("target_id", "obj_id", "dist"), spec), trace, measures)
+    paid = paid.select("target_id", "obj_id", "dist")
+    return MatchResult(ranked(paid, spec), trace, measures, paid)
 
 
 # ------------------------------------------------------------------------------------------------------------ head_sweep
 
 
 def swept(space: MetricSpace, targets: DataFrame, spec: Spec, *, pivots: list | None = None, count: int = 8, indexed: DataFrame | None = None) -> DataFrame:
-    """The paid pairs (target_id, obj_id, dist) of a sweep: those that pivot bounds cannot rule out.
+    """Paid pairs (target_id, obj_id, dist) that hold every answer: see sweep."""
+    return sweep(space, targets, spec, pivots=pivots, count=count, indexed=indexed).pairs
 
-    indexed: the objects with their pivot distances (pd, pd0), as written by sources.write_index; else they are computed."""
-    pivots = choose_pivots(space, count) if pivots is None else pivots
-    o = pivot_map(space, pivots) if indexed is None else indexed
-    t = pivot_map(space, pivots, targets.select(F.col("target_id").cast("long"), *space.payload))
-    t = t.select("target_id", F.col("pd").alias("t_pd"), *[F.col(c).alias(f"t_{c}") for c in space.payload])
-    apart = F.col("target_id") != F.col("obj_id") if spec.exclude_self else F.lit(True)
-    o = o.select("obj_id", "pd", *(["pd0"] if "pd0" in o.columns else []), *[F.col(c).alias(f"o_{c}") for c in space.payload])
-    if spec.ranked:
-        # A valid threshold before any payment: the k-th least upper bound (greatest lower bound).
-        bound = pivot_upper("t_pd", "pd") if spec.near else pivot_lower("t_pd", "pd")
-        light = o.select("obj_id", "pd").join(small(t.select("target_id", "t_pd")), apart).select("target_id", "obj_id", bound.alias("b"))
-        order = Window.partitionBy("target_id").orderBy(F.col("b") if spec.near else F.col("b").desc(), "obj_id")
-        xi = light.withColumn("_k", F.row_number().over(order)).filter(F.col("_k") <= spec.k).groupBy("target_id")
-        xi = xi.agg((F.max("b") if spec.near else F.min("b")).alias("xi"), F.count("*").alias("n")).filter(F.col("n") == spec.k).select("target_id", "xi")
-        t = t.join(xi, "target_id", "left")
-    else:
-        t = t.withColumn("xi", F.lit(float(spec.eps)))
-    slack = F.greatest(F.lit(1.0), F.abs("xi")) * SLACK
-    if spec.near:
-        alive = pivot_lower("t_pd", "pd") <= F.col("xi") + slack
-    else:
-        alive = pivot_upper("t_pd", "pd") >= F.col("xi") - slack
-    # The cheap bound comes before the metric in the filter's order, and only what it leaves is paid for.
-    pairs = o.join(small(t), apart & F.coalesce(alive, F.lit(True)))
-    return pairs.select("target_id", "obj_id", space.distance("t_", "o_").cast("double").alias("dist"))
 
-
-def _head_sweep(space: MetricSpace, targets: DataFrame, spec: Spec, options: dict) -> MatchResult:
-    pivots = choose_pivots(space, options["pivots"])
-    paid = swept(space, targets, spec, pivots=pivots, indexed=options.get("indexed"))
-    measures = _measures(targets, paid, space.slim().count(), spec).withColumn("n_paid", F.col("n_paid") + len(pivots))
-    measures = measures.withColumn("perfo", 100.0 * F.col("n_paid") / F.greatest("n", F.lit(1)))
-    return MatchResult(ranked(paid, spec), None, measures)
+def _head_sweep(space: MetricSpace, targets: DataFrame, spec: Spec, options: dict, waves: bool) -> MatchResult:
+    pivots = options["index_pivots"] if options["indexed"] is not None else choose_pivots(space, options["pivots"])
+    done = sweep(space, targets, spec, pivots=pivots, indexed=options["indexed"], waves=waves)
+    out = targets.select(F.col("target_id").cast("long").alias("target_id")).join(done.paid, "target_id", "left")
+    n = F.lit(space.slim().count()).cast("long")
+    # Distances to the pivots are paid for as well.
+    out = out.select("target_id", n.alias("n"), (F.coalesce("n_paid", F.lit(0)) + len(pivots)).cast("long").alias("n_paid"))
+    return MatchResult(ranked(done.pairs, spec), None, out.withColumn("perfo", 100.0 * F.col("n_paid") / F.greatest("n", F.lit(1))), done.pairs)
 
 
 def match(
@@ -279,21 +288,55 @@ def match(
     pivots: int = 8,
     parts: DataFrame | None = None,
     indexed: DataFrame | None = None,
+    index_pivots: list | None = None,
+    first: DataFrame | None = None,
+    centres: DataFrame | None = None,
+    hint: str | None = None,
+    bound: DataFrame | None = None,
 ) -> MatchResult:
     """Answer `spec` for every target (target_id, payload...). A target that is an object of the space is not its own answer
     unless spec.exclude_self is False. known: distances (i, j, d); all of them if None (kernel and lockstep).
 
+    first: (target_id, obj_id) to pay for in the start step; spec.start "centres" takes the nearest of `centres` (obj_id). hint: the
+    payload column that the rule "hybrid" estimates by (its value, or a string's length). bound: (target_id, bound), thresholds known
+    beforehand (kernel). indexed, index_pivots: what sources.write_index wrote and returned (head_sweep, ordered).
+
     An empty space gives no answers; k beyond the number of objects gives them all."""
-    if rule not in (*RULES, "middle"):
+    if rule not in RULES:
         raise ValueError(f"rule must be one of {RULES}")
+    if mode not in MODES:
+        raise ValueError(f"mode must be one of {MODES}")
+    if (rule == "hybrid") != (hint is not None):
+        raise ValueError("the rule hybrid and a hint go together")
+    if (indexed is None) != (index_pivots is None):
+        raise ValueError("an index comes with its pivots")
+    if (spec.start == "centres") != (centres is not None or first is not None):
+        raise ValueError("the start from centres needs centres or first, and only it takes them")
+    given = {
+        "known": known is not None, "rule": rule != "auto", "scope": scope != "target", "width": width != 1, "delay": delay != 0, "prepare": prepare != "closure", "batches": batches != 1,
+        "parts": parts is not None, "indexed": indexed is not None, "start": spec.start != "first", "bound": bound is not None, "accept_by_bound": spec.accept_by_bound,
+    }
     if mode == "auto":
         from trimatch.plans.planner import plan_match
 
-        mode = plan_match(space, targets, spec)["mode"]
-    options = {"rule": rule, "scope": scope, "width": width, "delay": delay, "prepare": prepare, "seed": seed, "batches": batches, "pivots": pivots, "indexed": indexed}
+        staged = [k for k, v in given.items() if v and k != "indexed"]
+        mode = "kernel" if staged else plan_match(space, targets, spec)["mode"] if indexed is None else "head_sweep"
+    refused = [k for k, v in given.items() if v and k not in HONOURED[mode]]
+    if mode == "lockstep" and spec.start == "pick":
+        refused.append("start='pick'")
+    if refused:
+        raise ValueError(f"mode {mode} can't honour {', '.join(refused)}")
+    if centres is not None and first is None:
+        from trimatch.operators.partitioned import centre_first
+
+        first = centre_first(space, centres, targets, spec.k)
+    options = {
+        "rule": rule, "scope": scope, "width": width, "delay": delay, "prepare": prepare, "seed": seed, "batches": batches, "pivots": pivots, "indexed": indexed, "index_pivots": index_pivots,
+        "first": first, "hint": hint, "bound": bound,
+    }
     if mode == "brute":
         paid = _pairs(space, targets, spec).select("target_id", "obj_id", space.distance("t_", "o_").cast("double").alias("dist"))
-        return MatchResult(ranked(paid, spec), None, _measures(targets, paid, space.slim().count(), spec))
+        return MatchResult(ranked(paid, spec), None, _measures(targets, paid, space.slim().count(), spec), paid)
     if mode == "kernel":
         return _kernel(space, targets, spec, known, options, parts)
     if mode == "lockstep":
@@ -303,9 +346,15 @@ def match(
         pairs = all_known(space) if known is None else known
         closed = close_bounds(pairs, space.slim().select("obj_id")) if prepare == "closure" else canonical(pairs).select("i", "j", F.col("d").alias("lb"), F.col("d").alias("ub"))
         return _lockstep(space, targets, spec, closed, options)
-    if mode == "head_sweep":
-        return _head_sweep(space, targets, spec, options)
-    raise ValueError("mode must be auto, brute, kernel, lockstep or head_sweep")
+    return _head_sweep(space, targets, spec, options, mode == "ordered")
+
+
+MODES = ("auto", "brute", "kernel", "lockstep", "head_sweep", "ordered")
+#: The options beside spec that each mode honours.
+HONOURED = {
+    "brute": (), "head_sweep": ("indexed",), "ordered": ("indexed",), "lockstep": ("known", "rule", "width", "delay", "prepare", "start"),
+    "kernel": ("known", "rule", "scope", "width", "delay", "prepare", "batches", "parts", "start", "bound", "accept_by_bound"),
+}
 
 
 def k_closest(space, targets, k, **options) -> MatchResult:

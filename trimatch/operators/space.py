@@ -4,10 +4,15 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from trimatch.functions.metrics import Metric
+from trimatch.plans.storage import Workspace
+
+
+#: Names that frames of the engine give to columns beside the payload.
+RESERVED = ("obj_id", "target_id", "rep", "subdb_id", "batch", "is_object", "left", "bound", "first", "hint", "cell", "cluster_id", "dist")
 
 
 @dataclass(frozen=True)
@@ -19,6 +24,18 @@ class MetricSpace:
     metric: Metric
     id_col: str = "obj_id"
 
+    def __post_init__(self):
+        """A payload column that has a name of the engine's own is carried as payload_<name>."""
+        clash = [c for c in self.payload if c in RESERVED]
+        if clash:
+            object.__setattr__(self, "objects", self.objects.withColumns({f"payload_{c}": F.col(c) for c in clash}))
+            object.__setattr__(self, "payload", tuple(f"payload_{c}" if c in clash else c for c in self.payload))
+
+    def asked(self, targets: DataFrame, prefix: str = "") -> DataFrame:
+        """(target_id, payload...) of a frame of targets, the payload under a prefix."""
+        own = lambda c: c if c in targets.columns else c.removeprefix("payload_")
+        return targets.select(F.col("target_id").cast("long").alias("target_id"), *[F.col(own(c)).alias(f"{prefix}{c}") for c in self.payload])
+
     def slim(self) -> DataFrame:
         """(obj_id, payload...): only what a distance needs."""
         return self.objects.select(F.col(self.id_col).cast("long").alias("obj_id"), *self.payload)
@@ -55,3 +72,24 @@ BROADCAST_ROWS = 20_000
 def small(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
     """df with a broadcast hint if it has no more than `rows` rows (counted), else as it is."""
     return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
+
+
+#: The bits of monotonically_increasing_id that count rows within a partition.
+_ROW_BITS = (1 << 33) - 1
+
+
+def row_in_partition() -> Column:
+    """The number of a row within its partition, from 0."""
+    return F.monotonically_increasing_id().bitwiseAND(F.lit(_ROW_BITS))
+
+
+def numbered(df: DataFrame, *keys: Column, name: str = "obj_id") -> DataFrame:
+    """df with consecutive numbers from 1 in the order of the keys, as row_number gives over the whole table, but sorted by range over
+    the cluster: only the ranges' sizes (a row for each partition) meet in one task."""
+    ws = Workspace(df.sparkSession, "numbered")
+    rows = df.repartitionByRange(*keys).sortWithinPartitions(*keys).withColumns({"_range": F.spark_partition_id(), "_at": row_in_partition()})
+    rows = ws.save(rows, "sorted")
+    sizes = rows.groupBy("_range").agg(F.count("*").alias("_rows"))
+    before = F.coalesce(F.sum("_rows").over(Window.orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    offsets = sizes.select("_range", before.alias("_before"))
+    return rows.join(F.broadcast(offsets), "_range").withColumn(name, F.col("_before") + F.col("_at") + 1).drop("_range", "_at", "_before")

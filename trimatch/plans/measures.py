@@ -134,7 +134,7 @@ def over_space(space, targets: DataFrame, chosen: list[dict]) -> DataFrame:
         d = np.array([numeric([v[i] for v in values], values) for i in range(len(objects))], float)
         at = {v: n for n, v in enumerate(objects["obj_id"])}
         made = [simulate(d, at[t], chosen, int(t)) for t in asked["target_id"]]
-        return pd.concat(made) if made else pd.DataFrame({c.split()[0]: [] for c in MEASURES.split(", ")})
+        return pd.concat(made) if made else pd.DataFrame({c.split()[0]: [] for c in MEASURES.split(", ")}, dtype=object)
 
     lots = targets.sparkSession.sparkContext.defaultParallelism
     asked = targets.select("target_id").withColumn("lot", F.pmod(F.xxhash64("target_id"), F.lit(lots)))

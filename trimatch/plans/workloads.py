@@ -11,7 +11,7 @@ from trimatch.operators.kernel import Spec
 from trimatch.operators.known import pick_key
 from trimatch.operators.space import MetricSpace
 from trimatch.plans import measures as M
-from trimatch.sources.spaces import FIXTURES, word_forms
+from trimatch.sources.spaces import FIXTURES, sequence_forms
 
 RULES = ("LLB", "GLB", "LUB", "GUB", "random")
 K, EPS, MAPS, SIZE = 3, 1000.0, 30, 150
@@ -41,7 +41,7 @@ def w7(spark: SparkSession, maps: int = MAPS, seed: int = 0) -> DataFrame:
 
 def sequences(spark: SparkSession, sf_dir: str, targets: int = 30) -> tuple[MetricSpace, DataFrame]:
     """151 short sequences, and the targets: the first in the order of MD5."""
-    space = word_forms(spark, sf_dir)
+    space = sequence_forms(spark, sf_dir)
     return space, space.slim().orderBy(pick_key("obj_id", seed="targets")).limit(targets).select(F.col("obj_id").alias("target_id"))
 
 

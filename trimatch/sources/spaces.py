@@ -5,11 +5,11 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from trimatch.functions import metrics as m
-from trimatch.operators.space import MetricSpace
+from trimatch.operators.space import MetricSpace, numbered
 
 
 @dataclass(frozen=True)
@@ -44,7 +44,7 @@ def part_plane(spark, sf):
 
 def part_names(spark, sf):
     names = _read(spark, sf, "part").select(F.col("p_name").alias("name")).distinct()
-    return MetricSpace(names.withColumn("obj_id", F.row_number().over(Window.orderBy("name")).cast("bigint")), ("name",), m.levenshtein())
+    return MetricSpace(numbered(names, F.col("name")), ("name",), m.levenshtein())
 
 
 #: How many word forms (in the order of their MD5) stand in for short sequences.
@@ -57,9 +57,15 @@ def words(spark: SparkSession, sf: str) -> DataFrame:
     return found.filter(F.length("form").between(4, 20)).distinct()
 
 
-def word_forms(spark, sf, n: int = FORMS + 1):
-    first = words(spark, sf).orderBy(F.md5("form"), "form").limit(n)
-    return MetricSpace(first.withColumn("obj_id", F.row_number().over(Window.orderBy(F.md5("form"), "form")).cast("bigint")), ("form",), m.levenshtein())
+def word_forms(spark, sf):
+    """Every word form, numbered in the order of its MD5."""
+    return MetricSpace(numbered(words(spark, sf).withColumn("_md5", F.md5("form")), F.col("_md5"), F.col("form")).select("obj_id", "form"), ("form",), m.levenshtein())
+
+
+def sequence_forms(spark, sf, n: int = FORMS + 1):
+    """The first forms only: the experiments fix how many sequences there are."""
+    space = word_forms(spark, sf)
+    return MetricSpace(space.objects.filter(F.col("obj_id") <= n), space.payload, space.metric)
 
 
 def doc_sets(spark, sf, table: str = "documents", key: str = "doc_id"):
@@ -102,13 +108,19 @@ def urls(spark, sf):
 
 
 def turns(spark, sf):
-    rows = _read(spark, sf, "conversations").filter("role = 'user' and not text rlike '[^\\\\x00-\\\\x7F]'")
-    return MetricSpace(rows.select((F.col("conv_id") * 1000 + F.col("turn")).alias("obj_id"), "text"), ("text",), m.levenshtein())
+    """Every turn of every role; its id ends in the conversation's, so that each hundredth conversation's turns are targets."""
+    rows = _read(spark, sf, "conversations").select((F.col("turn") * TURN_STEP + F.col("conv_id")).alias("obj_id"), F.coalesce("text", F.lit("")).alias("text"))
+    return MetricSpace(rows, ("text",), m.levenshtein())
+
+
+#: Conversations have ids below it.
+TURN_STEP = 10_000_000_000
 
 
 def line_vec(spark, sf):
-    order = Window.orderBy("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice")
-    rows = _read(spark, sf, "lineitem").withColumn("obj_id", F.row_number().over(order).cast("bigint"))
+    keys = ("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice")
+    slim = _read(spark, sf, "lineitem").select(*keys, "l_quantity", "l_discount", "l_tax")
+    rows = numbered(slim, *[F.col(c) for c in keys])
     return MetricSpace(rows.select("obj_id", F.col("l_quantity").cast("bigint").alias("q"), F.round(F.col("l_discount") * 100).cast("bigint").alias("d"), F.round(F.col("l_tax") * 100).cast("bigint").alias("x")), ("q", "d", "x"), m.manhattan())
 
 
@@ -125,9 +137,9 @@ FIXTURES: dict[str, Fixture] = {
     "part_plane": Fixture(part_plane, 100, f"SELECT p_partkey AS obj_id, CAST(p_size * 100 AS BIGINT) AS size, {_CENTS.format('p_retailprice')} AS cents FROM part", "abs(t.size - o.size) + abs(t.cents - o.cents)", 3, 500, 9_000),
     "part_names": Fixture(part_names, 10, "SELECT row_number() OVER (ORDER BY name) AS obj_id, name FROM (SELECT DISTINCT p_name AS name FROM part)", "levenshtein(t.name, o.name)", 3, 3, 9),
     "word_forms": Fixture(
-        word_forms, 5,
-        f"SELECT row_number() OVER (ORDER BY md5(form), form) AS obj_id, form FROM (SELECT DISTINCT unnest(regexp_extract_all(lower(text), '[a-z]+')) AS form FROM documents WHERE lang = 'en') WHERE length(form) BETWEEN 4 AND 20 ORDER BY md5(form), form LIMIT {FORMS + 1}",
-        "levenshtein(t.form, o.form)", 3, 6, 10,
+        word_forms, 100,
+        "SELECT row_number() OVER (ORDER BY md5(form), form) AS obj_id, form FROM (SELECT DISTINCT unnest(regexp_extract_all(lower(text), '[a-z]+')) AS form FROM documents WHERE lang = 'en') WHERE length(form) BETWEEN 4 AND 20",
+        "levenshtein(t.form, o.form)", 3, 3, 18,
     ),
     "doc_sets": Fixture(doc_sets, 100, f"SELECT * FROM (SELECT doc_id AS obj_id, {_TOKENS} AS tokens FROM documents) WHERE len(tokens) > 0", _JACCARD, 3, 0.5, 0.99, 6),
     "embed_sphere": Fixture(embed_sphere, 50, "SELECT vec_id AS obj_id, CAST(embedding AS DOUBLE[]) AS v FROM embeddings", _EUCLID, 3, 1.2, 1.6, 6),
@@ -140,7 +152,7 @@ FIXTURES: dict[str, Fixture] = {
         "list_sum(list_transform(list_distinct(list_concat(map_keys(t.counts), map_keys(o.counts))), lambda k: abs(coalesce(t.counts[k], 0) - coalesce(o.counts[k], 0))))", 3, 12, 40,
     ),
     "urls": Fixture(urls, 25, "SELECT page_id AS obj_id, url FROM pages", "levenshtein(t.url, o.url)", 3, 10, 40),
-    "turns": Fixture(turns, 9, "SELECT conv_id * 1000 + turn AS obj_id, text FROM conversations WHERE role = 'user' AND NOT regexp_matches(text, '[^\\x00-\\x7F]')", "levenshtein(t.text, o.text)", 3, 60, 250),
+    "turns": Fixture(turns, 100, "SELECT turn * 10000000000 + conv_id AS obj_id, coalesce(text, '') AS text FROM conversations", "levenshtein(t.text, o.text)", 3, 60, 250),
     "line_vec": Fixture(
         line_vec, 100,
         "SELECT row_number() OVER (ORDER BY l_orderkey, l_linenumber, l_partkey, l_suppkey, l_extendedprice) AS obj_id, CAST(l_quantity AS BIGINT) AS q, CAST(round(l_discount * 100) AS BIGINT) AS d, CAST(round(l_tax * 100) AS BIGINT) AS x FROM lineitem",

@@ -5,8 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from trimatch.operators.known import choose_pivots, pivot_map
+from trimatch.operators.known import choose_pivots
 from trimatch.operators.space import MetricSpace
+from trimatch.operators.sweep import ROWS, dealt
+from trimatch.plans.storage import Workspace
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 FORMATS = ("parquet", "orc", "json", "csv")
@@ -39,13 +41,11 @@ def write_bucketed(df: DataFrame, table: str, keys: list[str], buckets: int = 32
     df.write.mode("overwrite").bucketBy(buckets, *keys).sortBy(*keys).saveAsTable(table)
 
 
-def write_index(space: MetricSpace, path: str, *, count: int = 8, files: int | None = None) -> list:
-    """Write the objects with pivot distances `pd` and the first one apart as `pd0`, in order of pd0, so that row groups whose pd0
-    lies outside a query's band are skipped. Returns the pivots, which queries need again."""
+def write_index(space: MetricSpace, path: str, *, count: int = 8, rows: int = ROWS) -> list:
+    """Write the objects with their pivot distances (pd0, pd1, ...) and cells, a file for each range of pd0, so that files and row
+    groups outside a query's band are skipped. Returns the pivots, which queries need again (match: indexed, index_pivots)."""
     pivots = choose_pivots(space, count)
-    rows = pivot_map(space, pivots).withColumn("pd0", F.get("pd", F.lit(0)))
-    rows = rows.repartitionByRange(files, "pd0") if files else rows.repartitionByRange("pd0")
-    rows.sortWithinPartitions("pd0").write.mode("overwrite").parquet(path)
+    dealt(space, pivots, space.slim().count(), rows, Workspace(space.objects.sparkSession, "index")).write.mode("overwrite").parquet(path)
     return pivots
 
 
