@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from trimatch.llm.batches import slices
-from trimatch.llm.rows import keep_rows, with_key
+from trimatch.llm.rows import apply_keys, with_key
 from trimatch.plans.storage import Workspace
 
 #: The directory has at most 2**MAX_DEPTH entries of 4 bytes: 4 MB.
@@ -217,12 +217,17 @@ def exact_dedup(docs: DataFrame, *, id_col: str = "doc_id", text: str = "text",
 def drop_copies(docs: DataFrame, *, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """docs, all columns, with one row of each class of equal texts: the one that exact_dedup keeps. Rows with the same id are told
     apart by their text, equal rows by number."""
+    ws = Workspace(docs.sparkSession, "exact-copies")
     keyed = with_key(docs, id_col=id_col, text=text).select("_id", "_th", F.col(text).cast("string").alias("t"))
     keyed = keyed.withColumn("k", F.xxhash64(F.col("_id").isNull(), "_id", "_th"))
-    member = exact_dedup(keyed, id_col="k", text="t").select("k", F.col("keep_id").alias("class"))
-    own = F.struct((-F.length(F.coalesce("t", F.lit("")))).alias("c"), F.col("_id").isNull().alias("u"), F.col("_id").alias("id"), F.col("_th").alias("th"))
-    best = keyed.select("k", own.alias("own")).distinct().join(member.distinct(), "k").groupBy("class").agg(F.min("own").alias("own"))
-    return keep_rows(docs, best.select("own.id", "own.th"), id_col=id_col, text=text)
+    member = exact_dedup(keyed, id_col="k", text="t").filter("group_size > 1").select("k", F.col("keep_id").alias("class")).distinct()
+    chars = F.length(F.coalesce("t", F.lit("")))
+    keys = keyed.groupBy("k", F.col("_id").alias("id"), F.col("_th").alias("th")).agg(F.max(chars).alias("chars"), F.count("*").alias("rows"))
+    own = F.struct((-F.col("chars")).alias("c"), F.col("id").isNull().alias("u"), "id", "th").alias("own")
+    # Only keys of classes of several rows are written; those alone stay as they are.
+    members = ws.save(keys.join(member, "k").select("id", "th", "rows", "class", own), "members")
+    best = members.groupBy("class").agg(F.min("own").alias("best"))
+    return apply_keys(docs, members.join(best, "class").select("id", "th", (F.col("own") == F.col("best")).alias("keep"), "rows"), id_col=id_col, text=text)
 
 
 def op8_exact_dedup(spark, sf_dir: str) -> DataFrame:

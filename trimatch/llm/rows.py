@@ -19,16 +19,31 @@ def _plain(df: DataFrame, id_: str, th: str) -> DataFrame:
 KEY = ["_k0", "_k1", "_k2"]
 
 
-def keep_rows(docs: DataFrame, kept: DataFrame, *, id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """The rows of docs whose key is in kept (id, th), one for each key, all columns."""
+def apply_keys(docs: DataFrame, keys: DataFrame, *, id_col: str = "doc_id", text: str = "text") -> DataFrame:
+    """The rows of docs that a stage keeps, one for each key, all columns. keys: (id, th, keep, rows), each key of docs once with the
+    number of its rows.
+
+    Only what goes, and keys of several rows, are joined: where they are few, docs aren't exchanged."""
     rows = _plain(with_key(docs, id_col=id_col, text=text), "_id", "_th")
+    odd = _plain(keys, "id", "th").filter("not keep or rows > 1").select(*KEY, "keep")
+    kept = rows.join(odd.select(*KEY), KEY, "left_anti").select(*docs.columns)
+    again = odd.filter("keep").select(*KEY)
+    if again.isEmpty():
+        return kept
     rest = [c for c, kind in docs.dtypes if "map<" not in kind and kind != "variant"]
     number = F.row_number().over(Window.partitionBy(*KEY).orderBy(F.xxhash64(*rest)))
-    rows = rows.withColumn("_number", number).filter("_number = 1")
-    return rows.join(_plain(kept, "id", "th").select(*KEY), KEY, "left_semi").select(*docs.columns)
+    once = rows.join(again, KEY, "left_semi").withColumn("_number", number).filter("_number = 1")
+    return kept.unionByName(once.select(*docs.columns))
 
 
 def drop_rows(docs: DataFrame, gone: DataFrame, *, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """The rows of docs whose key is not in gone (id, th), all columns."""
     rows = _plain(with_key(docs, id_col=id_col, text=text), "_id", "_th")
     return rows.join(_plain(gone, "id", "th").select(*KEY), KEY, "left_anti").select(*docs.columns)
+
+
+def matching(docs: DataFrame, asked: DataFrame, *, id_col: str = "doc_id", text: str = "text") -> DataFrame:
+    """(node, text) of the rows whose key is in asked (node, id, th); equal rows come several times."""
+    slim = docs.select(F.col(id_col), F.col(text))
+    rows = _plain(with_key(slim, id_col=id_col, text=text), "_id", "_th").select(*KEY, F.col(text).cast("string").alias("text"))
+    return rows.join(_plain(asked, "id", "th").select("node", *KEY), KEY).select("node", "text")
