@@ -24,6 +24,18 @@ def test_scanner_on_broken_html():
     assert blocks('<a href="/x">abc</a>d')[0].linked == 3
 
 
+def test_scanner_has_no_caps():
+    long = "x" * 2000
+    assert (blocks(f'<p data-x="{long}" class="notice">a</p>')[0].path == blocks('<p class="notice">a</p>')[0].path).all()
+    assert texts(f'<a title="{"a>b" * 50}">link</a>') == ["link"]
+    assert texts("<p title='never closed>a</p><p>it's b</p>") == ["a", "it's b"]
+    assert texts("<p>so <math><mi>x</mi><mo>=</mo><mn>2</mn></math> holds <svg><text>y</text></svg></p>") == ["so x=2 holds y"]
+    nav = "<div>" * 3000 + "<span>" * 3000 + "in" + "</span>" * 3000 + "</div>" * 3000
+    after = blocks(f"<nav>{nav}</nav><article><p>out</p></article>")[-1]
+    assert after.text == "out" and (after.path == blocks("<article><p>out</p></article>")[0].path).all()
+    assert len(texts("<b>" * 100_000 + "</i>" * 100_000 + "x")) == 1
+
+
 def test_gradients_equal_differences():
     rng = np.random.default_rng(3)
     w = {k: v.astype(np.float64) for k, v in m.initial(1).items()}

@@ -39,8 +39,9 @@ def initial(seed: int = 5) -> Weights:
     return {k: v.astype(np.float32) for k, v in w.items()}
 
 
-def _run(w: Weights, d: str, x: np.ndarray, mask: np.ndarray) -> tuple[np.ndarray, list]:
-    """One direction over x (pages, blocks, INNER); masked places leave the state as it is."""
+def _run(w: Weights, d: str, x: np.ndarray, mask: np.ndarray, keep: bool) -> tuple[np.ndarray, list]:
+    """One direction over x (pages, blocks, INNER); masked places leave the state as it is. keep: hold each step's gates and states
+    for back-propagation."""
     n, t, _ = x.shape
     h, c = np.zeros((n, HIDDEN), np.float32), np.zeros((n, HIDDEN), np.float32)
     out, kept = np.zeros((n, t, HIDDEN), np.float32), []
@@ -53,7 +54,8 @@ def _run(w: Weights, d: str, x: np.ndarray, mask: np.ndarray) -> tuple[np.ndarra
         c2 = np.where(m, f * c + i * a, c)
         tc = np.tanh(c2)
         h2 = np.where(m, o * tc, h)
-        kept.append((k, h, c, i, f, o, a, tc, m))
+        if keep:
+            kept.append((k, h, c, i, f, o, a, tc, m))
         h, c = h2, c2
         out[:, k] = h
     return out, kept
@@ -76,18 +78,18 @@ def _back(w: Weights, d: str, x: np.ndarray, kept: list, dout: np.ndarray, grads
     return dx
 
 
-def forward(w: Weights, x: np.ndarray, mask: np.ndarray) -> tuple[np.ndarray, tuple]:
+def forward(w: Weights, x: np.ndarray, mask: np.ndarray, keep: bool = False) -> tuple[np.ndarray, tuple]:
     """Probabilities (pages, blocks) that a block is of the article."""
     e = np.tanh(x @ w["in"] + w["in_b"])
-    f, kf = _run(w, "f", e, mask)
-    b, kb = _run(w, "b", e, mask)
+    f, kf = _run(w, "f", e, mask, keep)
+    b, kb = _run(w, "b", e, mask, keep)
     both = np.concatenate([f, b, e], axis=2)
     return _sigmoid(both @ w["out"] + w["out_b"]), (e, kf, kb, both)
 
 
 def gradients(w: Weights, x: np.ndarray, mask: np.ndarray, y: np.ndarray) -> tuple[float, Weights]:
     """Mean cross-entropy over the unmasked blocks, and its gradients by back-propagation through both directions."""
-    p, (e, kf, kb, both) = forward(w, x, mask)
+    p, (e, kf, kb, both) = forward(w, x, mask, True)
     n = max(1, mask.sum())
     loss = float(-(np.where(y, np.log(p + 1e-9), np.log(1 - p + 1e-9)) * mask).sum() / n)
     dz = ((p - y) * mask / n).astype(np.float32)

@@ -227,7 +227,7 @@ def drop_copies(docs: DataFrame, *, id_col: str = "doc_id", text: str = "text")
     # Only keys of classes of several rows are written; those alone stay as they are.
     members = ws.save(keys.join(member, "k").select("id", "th", "rows", "class", own), "members")
     best = members.groupBy("class").agg(F.min("own").alias("best"))
-    return apply_keys(docs, members.join(best, "class").select("id", "th", (F.col("own") == F.col("best")).alias("keep"), "rows"), id_col=id_col, text=text)
+    return apply_keys(docs, members.join(best, "class").select("id", "th", (F.col("own") == F.col("best")).alias("keep"), "rows"), ws, id_col=id_col, text=text)
 
 
 def op8_exact_dedup(spark, sf_dir: str) -> DataFrame:

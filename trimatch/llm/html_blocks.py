@@ -8,16 +8,18 @@ from __future__ import annotations
 import html as entities
 import re
 import zlib
+from collections import Counter
 from dataclasses import dataclass
 from functools import lru_cache
 
 import numpy as np
 
 INLINE = frozenset(
-    "a abbr acronym b bdi bdo big cite code data del dfn em font i img ins kbd mark nobr q s samp small span strike strong sub sup time tt u var wbr".split()
+    "a abbr acronym b bdi bdo big cite code data del dfn em font i img ins kbd mark nobr q s samp small span strike strong sub sup time tt u var wbr "
+    "math mi mn mo ms mtext mrow msup msub msubsup msqrt mroot mfrac mover munder munderover mstyle mspace semantics svg g path text tspan".split()
 )
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = frozenset("script style noscript template iframe textarea title svg math object noframes xmp".split())
+RAW = frozenset("script style noscript template iframe textarea title object noframes xmp".split())
 #: An opening tag of the key closes an open element of the values first.
 CLOSES = {
     "li": ("li",), "dt": ("dt", "dd"), "dd": ("dt", "dd"), "tr": ("tr", "td", "th"), "td": ("td", "th"), "th": ("td", "th"), "option": ("option",),
@@ -54,20 +56,16 @@ def _own(tag: str, attributes: str) -> np.ndarray:
     return v
 
 
+#: The rest of a tag up to its >: bare characters and quoted values in one linear pass, without going back. A quote closes a value
+#: only where the tag, or another attribute, goes on behind it.
+_TAG_REST = re.compile(r"""(?:[^>=]++|=\s*+"[^"]*+"(?=[\s/>])|=\s*+'[^']*+'(?=[\s/>])|=(?!\s*+["']))*+>""")
+
+
 def _tag_end(html: str, start: int) -> int:
-    """The place of the > that ends the tag, taking quoted ones for text where quotes are balanced; -1 at the end of the page."""
-    first = end = html.find(">", start)
-    for _ in range(8):
-        if end < 0:
-            return first
-        inside = html[start:end]
-        if not inside.count('"') % 2 and not inside.count("'") % 2:
-            return end
-        bare = re.sub(r"""=\s*("[^"]*"|'[^']*')""", "", inside)
-        if not re.search(r"""=\s*["']""", bare):
-            return end
-        end = html.find(">", end + 1)
-    return first
+    """The place of the > that ends the tag. One inside a quoted value, however long, is text; where a quote never closes, the first >
+    ends the tag. -1 at the end of the page."""
+    found = _TAG_REST.match(html, start)
+    return found.end() - 1 if found else html.find(">", start)
 
 
 def blocks(html: str) -> list[Block]:
@@ -77,6 +75,7 @@ def blocks(html: str) -> list[Block]:
     empty = np.zeros(PATH, dtype=np.float32)
     parts: list[str] = []
     linked, links, at, n = 0, 0, 0, len(html)
+    opened: Counter[str] = Counter()
 
     def flush() -> None:
         nonlocal parts, linked
@@ -89,9 +88,12 @@ def blocks(html: str) -> list[Block]:
 
     def close(names: tuple[str, ...], fences: frozenset[str]) -> None:
         nonlocal links
+        if not any(opened[t] for t in names):
+            return
         for k in range(len(stack) - 1, -1, -1):
             if stack[k][0] in names:
                 links -= sum(t == "a" for t, _ in stack[k:])
+                opened.subtract(t for t, _ in stack[k:])
                 del stack[k:]
                 return
             if stack[k][0] in fences:
@@ -151,10 +153,12 @@ def blocks(html: str) -> list[Block]:
         if tag in VOID:
             continue
         attributes = html[name_at + len(tag) : end]
-        if len(stack) < 2000:
-            above = stack[-1][1] if stack else empty
-            stack.append((tag, np.minimum(DECAY * above + _own(tag, attributes if len(attributes) < 500 else attributes[:500]), 3)))
-            links += tag == "a"
+        above = stack[-1][1] if stack else empty
+        # Long attributes are read whole, but not remembered.
+        own = _own(tag, attributes) if len(attributes) < 500 else _own.__wrapped__(tag, attributes)
+        stack.append((tag, np.minimum(DECAY * above + own, 3)))
+        opened[tag] += 1
+        links += tag == "a"
     flush()
     return out
 

@@ -85,12 +85,12 @@ def global_ranks(pairs: DataFrame, keys: list[str], count: str, ws: Workspace, n
     """Add `rank`: the rows (by `count`) before a row in the order of `keys`. pairs has each key once.
 
     Sorted by range over the cluster; ranks within a range come from a window over it, and the offsets of the ranges (one row
-    for each partition) from a join."""
+    for each partition) from a running sum."""
     sorted_ = pairs.repartitionByRange(*[F.col(k) for k in keys]).withColumn("_range", F.spark_partition_id())
     sorted_ = ws.save(sorted_, name)
     totals = sorted_.groupBy("_range").agg(F.sum(count).alias("t"))
-    offsets = totals.alias("x").join(totals.alias("y"), F.col("y._range") < F.col("x._range"), "left")
-    offsets = offsets.groupBy(F.col("x._range").alias("_range")).agg(F.coalesce(F.sum("y.t"), F.lit(0)).alias("_offset"))
+    earlier = F.sum("t").over(Window.orderBy("_range").rowsBetween(Window.unboundedPreceding, -1))
+    offsets = totals.select("_range", F.coalesce(earlier, F.lit(0)).alias("_offset"))
     before = F.coalesce(F.sum(count).over(Window.partitionBy("_range").orderBy(*keys).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     return sorted_.withColumn("_before", before).join(F.broadcast(offsets), "_range").withColumn("rank", F.col("_offset") + F.col("_before")).drop("_range", "_offset", "_before")
 

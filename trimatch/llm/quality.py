@@ -197,6 +197,7 @@ def score(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text: s
 def drop_poor(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text: str = "text", label: str = "quality", threshold: float = 0.3) -> DataFrame:
     """The rows of docs that are predicted 1, all columns; rows with the same id are told apart by their text."""
     poor = _scored(docs, labels, id_col, text, label, threshold).filter("predicted = 0").select("id", "th").distinct()
+    poor = Workspace(docs.sparkSession, "poor").save(poor, "keys")  # a table whose size Spark knows
     return drop_rows(docs, poor, id_col=id_col, text=text)
 
 

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from trimatch.plans.storage import Workspace
+
 
 def with_key(docs: DataFrame, *, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """docs with _id (long, null stays null) and _th (XXH64 of the text, null as empty)."""
@@ -19,13 +21,14 @@ def _plain(df: DataFrame, id_: str, th: str) -> DataFrame:
 KEY = ["_k0", "_k1", "_k2"]
 
 
-def apply_keys(docs: DataFrame, keys: DataFrame, *, id_col: str = "doc_id", text: str = "text") -> DataFrame:
+def apply_keys(docs: DataFrame, keys: DataFrame, ws: Workspace, *, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """The rows of docs that a stage keeps, one for each key, all columns. keys: (id, th, keep, rows), each key of docs once with the
     number of its rows.
 
-    Only what goes, and keys of several rows, are joined: where they are few, docs aren't exchanged."""
+    Only what goes, and keys of several rows, are joined, from a written table whose size Spark knows: below its broadcast threshold
+    docs aren't exchanged, beyond it once."""
     rows = _plain(with_key(docs, id_col=id_col, text=text), "_id", "_th")
-    odd = _plain(keys, "id", "th").filter("not keep or rows > 1").select(*KEY, "keep")
+    odd = ws.save(_plain(keys, "id", "th").filter("not keep or rows > 1").select(*KEY, "keep"), "odd-keys")
     kept = rows.join(odd.select(*KEY), KEY, "left_anti").select(*docs.columns)
     again = odd.filter("keep").select(*KEY)
     if again.isEmpty():
