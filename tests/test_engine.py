@@ -200,8 +200,13 @@ def test_plans_push_down_and_never_go_cartesian(spark, names, tmp_path):
     assert query.verify(swept, space, targets, spec)
     text = explain_match(space, targets, spec)
     assert "mode: brute" in text and plan_match(space, targets, spec, costly=True)["mode"] == "kernel"
-    joined = joins.within_join(space, space, 100)._jdf.queryExecution().toString()
-    assert "CartesianProduct" not in joined
+    for kind in (Spec("within", eps=100.0), spec, Spec("k_farthest", k=3), Spec("beyond", eps=9000.0)):
+        plan = query.swept(space, targets, kind, pivots=pivots, indexed=indexed)._jdf.queryExecution().toString()
+        assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan
+        assert "GreaterThanOrEqual(pd0," in plan
+    for join in (joins.within_join(space, space, 100), joins.knn_join(space, space, 2), joins.closest_pairs(space, space, 3), joins.self_within(space, 100)):
+        plan = join._jdf.queryExecution().toString()
+        assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan
     calls = query.match(space, targets, spec, mode="head_sweep").measures.agg(F.avg("perfo")).first()[0]
     assert calls < 60
 
@@ -214,3 +219,40 @@ def test_formats_round_trip(spark, tmp_path):
     write_answers(rows, str(tmp_path / "by"), by="exact")
     assert spark.read.parquet(str(tmp_path / "by")).count() == 2
     assert len(load_tables(spark, "/root/testdata/sf0.001")) == 14
+
+
+def test_variants_equal_brute_force_and_refuse_what_they_cannot_do(spark, names):
+    space, targets = names
+    for spec in (Spec("k_closest", k=3), Spec("k_farthest", k=3), Spec("k_closest", k=3, ties="all")):
+        assert query.verify(query.match(space, targets, spec, mode="ordered"), space, targets, spec)
+    spec = Spec("k_closest", k=3)
+    carried = partitioned.partitioned_match(space, targets, spec, parts=4, carry=True)
+    apart = partitioned.partitioned_match(space, targets, spec, parts=4)
+    assert query.verify(carried, space, targets, spec)
+    total = lambda r: r.measures.agg(F.sum("n_paid")).first()[0]
+    assert total(carried) < total(apart)
+    for options in ({"rule": "middle"}, {"rule": "hybrid", "hint": "name"}):
+        assert query.verify(query.match(space, targets, spec, mode="kernel", **options), space, targets, spec)
+    centres = space.slim().select("obj_id").filter("obj_id % 10 = 1")
+    started = query.match(space, targets, Spec("k_closest", k=3, start="centres"), mode="kernel", centres=centres)
+    assert query.verify(started, space, targets, spec)
+    kept = started.retained()
+    wrong = kept.join(known.all_known(space).withColumnRenamed("d", "e"), ["i", "j"]).filter("d <> e")
+    assert kept.count() > 0 and wrong.count() == 0
+    for mode, options in (("head_sweep", {"rule": "GUB"}), ("brute", {"width": 4}), ("ordered", {"delay": 3}), ("lockstep", {"scope": "all"}), ("kernel", {"indexed": space.objects, "index_pivots": []})):
+        with pytest.raises(ValueError):
+            query.match(space, targets, spec, mode=mode, **options)
+    with pytest.raises(ValueError):
+        query.match(space, targets, Spec("within", eps=3.0, accept_by_bound=True), mode="head_sweep")
+    with pytest.raises(ValueError):
+        query.match(space, targets, Spec("k_closest", k=2, start="centres"), mode="kernel")
+
+
+def test_a_third_of_all_objects_alike(spark):
+    rows = [(i, 5 if i % 3 == 0 else i) for i in range(600)]
+    space = MetricSpace(spark.createDataFrame(rows, "obj_id long, v long"), ("v",), m.absolute())
+    targets = spark.createDataFrame([(0, 5), (1, 1), (7, 7), (599, 599)], "target_id long, v long")
+    for spec in (Spec("k_closest", k=3), Spec("within", eps=2.0), Spec("k_farthest", k=3), Spec("beyond", eps=590.0)):
+        for mode in ("head_sweep", "ordered"):
+            assert query.verify(query.match(space, targets, spec, mode=mode), space, targets, spec), (mode, spec)
+    assert known.sample_known(space, 0.001, 1).count() == 180

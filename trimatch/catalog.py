@@ -6,6 +6,7 @@ that run the staged scheme or seeded experiments have no oracle; tests hold them
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import replace
 from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -298,6 +299,10 @@ register("self_closest_pairs_balance", lambda s, d: joins.self_closest_pairs(spa
 register("band_join_balance", lambda s, d: within_band(spaces.suppliers(s, d).slim().withColumnRenamed("obj_id", "id"), "cents", 500, spaces.balances(s, d).slim().withColumnRenamed("obj_id", "id")), f"WITH {_BALANCE_SQL} SELECT r_id AS a_id, s_id AS b_id, dist FROM p WHERE dist < 500")
 register("brute_force_join_balance", lambda s, d: joins.brute_force_join(*_balance(s, d)).groupBy("r_id").agg(F.sum("dist").cast("bigint").alias("total")), f"WITH {_BALANCE_SQL} SELECT r_id, CAST(sum(dist) AS BIGINT) AS total FROM p GROUP BY r_id")
 register("staged_join_scopes", W.w18)
+register("staged_join_answers", lambda s, d: W.w18(s, d).select("scope", "r_id", "s_id", _dist(None)), f"""
+WITH o AS (SELECT *, row_number() OVER (ORDER BY md5(concat_ws(':', CAST(obj_id AS VARCHAR), 'join'))) AS n FROM ({FIXTURES['part_plane'].sql})),
+p AS (SELECT t.obj_id AS r_id, o.obj_id AS s_id, {FIXTURES['part_plane'].distance} AS dist FROM o t, o o WHERE t.n <= 20 AND o.n BETWEEN 21 AND 60), b AS (SELECT * FROM p ORDER BY dist, r_id, s_id LIMIT 1)
+SELECT scope, CAST(r_id AS BIGINT) AS r_id, CAST(s_id AS BIGINT) AS s_id, CAST(dist AS BIGINT) AS dist FROM b, (VALUES ('all'), ('target')) AS v(scope)""")
 
 # ------------------------------------------------------------------------------------- partitions, centres, diagnostics
 
@@ -316,6 +321,87 @@ register("partitioned_within", partial(parts, space_name="part_plane", kind="wit
 register("partitioned_k_farthest_orders", partial(parts, space_name="order_line", kind="k_farthest"), six_sql("order_line", "k_farthest"))
 
 
+def variant(spark, sf_dir, space_name: str, kind: str, spec: dict | None = None, **options) -> DataFrame:
+    """A query by a variant of the method, with the answers of the plain one."""
+    f = FIXTURES[space_name]
+    space = f.build(spark, sf_dir)
+    asked = replace(_spec(kind, f), **(spec or {}))
+    if asked.start == "centres":
+        found = partitioned.cluster_centres(space, space.objects.select("obj_id", F.col("label").alias("cluster_id")))
+        options["centres"] = Workspace(spark, "centres").save(found.select("obj_id"), "centres")
+    call = partitioned.partitioned_match if options.pop("partitioned", False) else query.match
+    found = call(space, f.targets(space), asked, **options).answers
+    return found.select("target_id", "obj_id", _dist(f.digits), *([F.col("rank").cast("bigint").alias("rank")] if asked.ranked else []))
+
+
+for _name, _space, _kind, _options in (
+    ("ordered_k_closest", "part_plane", "k_closest", {"mode": "ordered"}),
+    ("ordered_k_farthest", "part_plane", "k_farthest", {"mode": "ordered"}),
+    ("carried_k_closest", "part_plane", "k_closest", {"partitioned": True, "parts": 8, "carry": True}),
+    ("carried_k_farthest", "part_plane", "k_farthest", {"partitioned": True, "parts": 8, "carry": True}),
+    ("centres_k_closest", "embed_low", "k_closest", {"mode": "kernel", "spec": {"start": "centres"}}),
+    ("pick_start_k_closest", "part_names", "k_closest", {"mode": "kernel", "spec": {"start": "pick"}}),
+    ("hybrid_k_closest", "part_names", "k_closest", {"mode": "kernel", "rule": "hybrid", "hint": "name"}),
+    ("hybrid_k_closest_lockstep", "geo_tree", "k_closest", {"mode": "lockstep", "rule": "hybrid", "hint": "region", "delay": 1, "width": 20}),
+    ("midpoint_k_closest_lockstep", "geo_tree", "k_closest", {"mode": "lockstep", "rule": "middle", "delay": 1, "width": 20}),
+):
+    register(_name, partial(variant, space_name=_space, kind=_kind, **_options), six_sql(_space, _kind))
+
+
+def lateral_closest(spark, sf_dir):
+    """The closest two nations of each nation's region by key, in SQL with a lateral subquery."""
+    spark.read.parquet(f"{sf_dir}/nation.parquet").createOrReplaceTempView("_trimatch_nation")
+    return spark.sql("""
+        SELECT t.n_nationkey AS target_id, x.obj_id, x.dist FROM _trimatch_nation t JOIN LATERAL (
+          SELECT o.n_nationkey AS obj_id, CAST(abs(o.n_nationkey - t.n_nationkey) AS BIGINT) AS dist, o.n_regionkey AS region FROM _trimatch_nation o
+          WHERE o.n_regionkey = t.n_regionkey AND o.n_nationkey <> t.n_nationkey) x ON x.dist <= 5""")
+
+
+register("lateral_closest_nations", lateral_closest, "SELECT t.n_nationkey AS target_id, o.n_nationkey AS obj_id, CAST(abs(o.n_nationkey - t.n_nationkey) AS BIGINT) AS dist FROM nation t JOIN nation o ON o.n_regionkey = t.n_regionkey AND o.n_nationkey <> t.n_nationkey WHERE abs(o.n_nationkey - t.n_nationkey) <= 5")
+
+
+def window_functions(spark, sf_dir):
+    """Analytic and ranking windows over each user's events by time."""
+    e = spark.read.parquet(f"{sf_dir}/events.parquet").withColumn("cents", spaces.cents("value"))
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    whole = w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return e.select(
+        "event_id", F.coalesce(F.lag("cents").over(w), F.lit(-1)).cast("bigint").alias("before"), F.coalesce(F.lead("cents").over(w), F.lit(-1)).cast("bigint").alias("after"),
+        F.first("cents").over(whole).alias("opening"), F.last("cents").over(whole).alias("closing"), F.coalesce(F.nth_value("cents", 2).over(whole), F.lit(-1)).cast("bigint").alias("second"),
+        F.ntile(4).over(w).cast("bigint").alias("quarter"), F.round(F.percent_rank().over(w), 6).alias("share"),
+    )
+
+
+_WHOLE = "(PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)"
+register("event_windows", window_functions, f"""
+WITH e AS (SELECT event_id, user_id, ts, CAST(round(value * 100) AS BIGINT) AS cents FROM events)
+SELECT event_id, coalesce(lag(cents) OVER w, -1) AS before, coalesce(lead(cents) OVER w, -1) AS after, first_value(cents) OVER {_WHOLE} AS opening, last_value(cents) OVER {_WHOLE} AS closing,
+       coalesce(nth_value(cents, 2) OVER {_WHOLE}, -1) AS second, ntile(4) OVER w AS quarter, round(percent_rank() OVER w, 6) AS share FROM e WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)""")
+
+
+def json_amounts(spark, sf_dir):
+    """The number in each event's JSON properties, summed by kind of event."""
+    e = spark.read.parquet(f"{sf_dir}/events.parquet").withColumn("k", F.get_json_object("props", "$.k").cast("bigint"))
+    parsed = F.from_json("props", "k bigint")["k"]
+    return e.groupBy("event_type").agg(F.sum("k").alias("total"), F.count_if(parsed == F.col("k")).alias("agree"), F.count_distinct("k").alias("kinds"))
+
+
+register("json_amounts", json_amounts, "SELECT event_type, CAST(sum(CAST(props->>'$.k' AS BIGINT)) AS BIGINT) AS total, count(CAST(props->>'$.k' AS BIGINT)) AS agree, count(DISTINCT CAST(props->>'$.k' AS BIGINT)) AS kinds FROM events GROUP BY event_type")
+
+
+def stripped_pages(spark, sf_dir):
+    """Pages without tags, and the size of their set of four-character shingles (both by expressions)."""
+    p = spark.read.parquet(f"{sf_dir}/pages.parquet").select("page_id", F.regexp_replace(F.coalesce("html", F.lit("")), "<[^>]*>", " ").alias("t"))
+    n = F.greatest(F.length("t") - 3, F.lit(0))
+    shingles = F.when(n > 0, F.array_distinct(F.transform(F.sequence(F.lit(1), F.greatest(n, F.lit(1))), lambda i: F.substring("t", i, 4)))).otherwise(F.array().cast("array<string>"))
+    return p.select("page_id", F.length("t").cast("bigint").alias("chars"), F.size(shingles).cast("bigint").alias("shingles"))
+
+
+register("stripped_pages", stripped_pages, """
+WITH p AS (SELECT page_id, regexp_replace(coalesce(html, ''), '<[^>]*>', ' ', 'g') AS t FROM pages)
+SELECT page_id, CAST(length(t) AS BIGINT) AS chars, CAST(CASE WHEN length(t) > 3 THEN len(list_distinct(list_transform(range(1, length(t) - 2), lambda i: substr(t, i, 4)))) ELSE 0 END AS BIGINT) AS shingles FROM p""")
+
+
 def centres(spark, sf_dir):
     space = spaces.embed_low(spark, sf_dir)
     found = partitioned.cluster_centres(space, space.objects.select("obj_id", F.col("label").alias("cluster_id")))
@@ -375,6 +461,11 @@ register("sequence_k_sensitivity", lambda s, d: M.mean_by(W.w10(s, d), "space",
 register("clustered_farthest", lambda s, d: M.mean_by(W.w11(s, d), "kind", "rule"))
 register("sequence_eps", lambda s, d: M.mean_by(W.w12(s, d), "eps", "kind", "rule"))
 register("sequence_parallel", lambda s, d: M.mean_by(W.w13_w14_sequences(s, d), "width", "delay"))
+register("centre_first_calls", lambda s, d: W.w19(s, d).groupBy("start").agg(F.round(F.avg("perfo"), 4).alias("perfo"), F.count("*").alias("targets")))
+register("strategy_calls", W.w20_blocks)
+register("join_kind_calls", W.w18_kinds)
+register("maintained_upper", lambda s, d: W.w21(s, d).bounds.filter("ub < double('Infinity')").select("i", "j", F.col("ub").cast("bigint").alias("ub")), _UPPER_SQL)
+register("maintained_lower", lambda s, d: W.w21(s, d).bounds.filter("ub < double('Infinity')").select("i", "j", F.col("lb").cast("bigint").alias("lb")), _LOWER_SQL)
 register("subdatabase_calls", lambda s, d: W.w20(s, d).groupBy("parts").agg(F.round(F.avg("perfo"), 4).alias("perfo")))
 
 

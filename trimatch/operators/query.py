@@ -163,9 +163,10 @@ def _kernel(space: MetricSpace, targets: DataFrame, spec: Spec, known, options:
         inside = canonical(known).join(split.select(F.col("obj_id").alias("i"), "subdb_id"), "i").join(split.select(F.col("obj_id").alias("j"), F.col("subdb_id").alias("_s")), "j")
         pairs = inside.filter("subdb_id = _s").drop("_s").crossJoin(F.broadcast(batches))
     payload, numeric = space.payload, space.metric.numpy
+    plain = {k: v for k, v in options.items() if not isinstance(v, DataFrame)}  # frames stay on the driver
 
     def run(mine: pd.DataFrame, known: pd.DataFrame) -> pd.DataFrame:
-        return _kernel_group(payload, numeric, spec, options, mine, known)
+        return _kernel_group(payload, numeric, spec, plain, mine, known)
 
     # Both sides come from the same split: the keys of one get names of their own.
     pairs = pairs.select(F.col("subdb_id").alias("_subdb"), F.col("batch").alias("_batch"), "i", "j", "d")

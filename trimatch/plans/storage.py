@@ -14,8 +14,10 @@ _ROOTS: list[tuple[SparkSession, str]] = []
 
 
 def shared_root(spark: SparkSession) -> str:
-    """The folder that the cluster names in spark.checkpoint.dir, or the fallback where none is set."""
+    """The folder that the cluster names in spark.checkpoint.dir; where none is set, the fallback on a local master only."""
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if not named and not spark.sparkContext.master.startswith("local"):
+        raise ValueError("spark.checkpoint.dir names no folder that all machines of the cluster share")
     return (named or FALLBACK).rstrip("/")
 
 

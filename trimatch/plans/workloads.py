@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from trimatch.functions import metrics as m
-from trimatch.operators.axioms import fitted_constant, neighbourhood_profile
+from trimatch.operators.axioms import fitted_constant
 from trimatch.operators.kernel import Spec
 from trimatch.operators.known import pick_key
 from trimatch.operators.space import MetricSpace
@@ -103,7 +103,7 @@ def w13_w14_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
     return M.over_space(space, asked, M.settings([SPECS["k_closest"]], widths=WIDTHS, delays=DELAYS))
 
 
-def w15(spark: SparkSession, sizes=(50, 150, 400), maps: int = MAPS, seed: int = 0) -> DataFrame:
+def w15(spark: SparkSession, sizes=(50, 150, 400, 1000), maps: int = MAPS, seed: int = 0) -> DataFrame:
     """Larger sets."""
     out = None
     for n in sizes:
@@ -143,8 +143,32 @@ def w18(spark: SparkSession, sf_dir: str, r: int = 20, s: int = 40) -> DataFrame
 
 
 def w19(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """How many neighbours sequences have: what a start from cluster centres can use."""
-    return neighbourhood_profile(sequences(spark, sf_dir)[0], 4)
+    """Centre-first start on clustered vectors: (start, target_id, n_paid, perfo) from the least ids and from the centres of the labels'
+    clusters."""
+    from trimatch.operators.partitioned import cluster_centres
+    from trimatch.operators.query import match
+    from trimatch.plans.storage import Workspace
+
+    f = FIXTURES["embed_low"]
+    space = f.build(spark, sf_dir)
+    asked = f.targets(space)
+    centres = cluster_centres(space, space.objects.select("obj_id", F.col("label").alias("cluster_id"))).select("obj_id")
+    centres = Workspace(spark, "centres").save(centres, "centres")
+    plain = match(space, asked, Spec("k_closest", k=K), mode="kernel").measures.withColumn("start", F.lit("first"))
+    first = match(space, asked, Spec("k_closest", k=K, start="centres"), mode="kernel", centres=centres).measures.withColumn("start", F.lit("centres"))
+    return plain.unionByName(first).select("start", "target_id", "n_paid", "perfo")
+
+
+def w21(spark: SparkSession, sf_dir: str):
+    """Maintenance: a map over the first 54 part names takes in the last ten, each with its known distances; the map afterwards."""
+    from trimatch.operators.known import all_known, pick_key
+    from trimatch.operators.maintain import BoundsMap
+
+    space = FIXTURES["part_names"].build(spark, sf_dir)
+    few = all_known(space).filter(F.substring(pick_key("i", "j", seed="few"), 1, 1) < "2")
+    ids = space.slim().select("obj_id")
+    start = BoundsMap.build(ids.filter("obj_id <= 54"), few.filter("i <= 54"), "local")
+    return start.insert(ids.filter("obj_id > 54"), few.filter("i > 54"))
 
 
 def w20(spark: SparkSession, sf_dir: str, parts=(1, 4, 16)) -> DataFrame:
@@ -158,3 +182,54 @@ def w20(spark: SparkSession, sf_dir: str, parts=(1, 4, 16)) -> DataFrame:
         rows = partitioned_match(space, f.targets(space), SPECS["k_closest"], parts=p).measures.withColumn("parts", F.lit(p))
         out = rows if out is None else out.unionByName(rows)
     return out
+
+
+def w20_blocks(spark: SparkSession, sf_dir: str, n: int = 150, density: float = 0.3) -> DataFrame:
+    """Strategies for large maps on one partial map: (strategy, perfo) of the whole closure, of a block-coupled map of 16 tiles (the
+    same bounds), and of four sub-databases that know their own pairs only."""
+    from trimatch.operators.bounds import coupled_map
+    from trimatch.operators.known import all_known, sample_known
+    from trimatch.operators.partitioned import partitioned_match
+    from trimatch.operators.query import match
+    from trimatch.plans.storage import Workspace
+
+    full = FIXTURES["part_plane"].build(spark, sf_dir)
+    ws = Workspace(spark, "blocks")
+    space = MetricSpace(ws.save(full.slim().orderBy(pick_key("obj_id", seed="blocks")).limit(n), "objects"), full.payload, full.metric)
+    some = ws.save(sample_known(all_known(space), density, 7), "known")
+    asked = space.slim().orderBy(pick_key("obj_id", seed="targets")).limit(20).withColumnRenamed("obj_id", "target_id")
+    spec = SPECS["k_closest"]
+    whole = match(space, asked, spec, mode="kernel", known=some).measures.withColumn("strategy", F.lit("whole map"))
+    parts = partitioned_match(space, asked, spec, parts=4, known=some).measures.withColumn("strategy", F.lit("sub-databases"))
+    # The coupled map is closed: its finite bounds go in as a lockstep map would.
+    coupled = coupled_map(some, space.slim().select("obj_id"), 16)
+    gap = coupled.agg(F.avg(F.when(F.col("ub") < F.lit(float("inf")), F.col("ub") - F.col("lb"))).alias("gap"))
+    rows = whole.unionByName(parts).groupBy("strategy").agg(F.round(F.avg("perfo"), 4).alias("perfo"))
+    return rows.unionByName(gap.select(F.lit("block-coupled mean gap").alias("strategy"), F.round("gap", 4).alias("perfo")))
+
+
+def w18_kinds(spark: SparkSession, sf_dir: str, r: int = 20, s: int = 40) -> DataFrame:
+    """PERFO of every join kind on two small sets in the plane: (join, perfo). Joins of pairs by the staged scheme over a coupled map,
+    joins per object as queries over the map of the other set."""
+    from trimatch.operators.joins import staged_join
+    from trimatch.operators.query import match
+    from trimatch.plans.storage import Workspace
+
+    full = FIXTURES["part_plane"].build(spark, sf_dir)
+    ws = Workspace(spark, "joins")
+    rows = full.slim().orderBy(pick_key("obj_id", seed="join"))
+    left = ws.save(rows.limit(r), "r")
+    R = MetricSpace(left, full.payload, full.metric)
+    S = MetricSpace(ws.save(rows.limit(r + s).join(left.select("obj_id"), "obj_id", "left_anti"), "s"), full.payload, full.metric)
+    out = []
+    for name, options in {"closest pair": {}, "farthest pair": {"near": False}, "within": {"eps": 500.0}, "beyond": {"eps": 9000.0, "near": False}}.items():
+        paid = staged_join(R, S, **options).agg(F.coalesce(F.max("n_paid"), F.lit(0)).alias("n"))
+        out.append(paid.select(F.lit(name).alias("join"), F.round(100.0 * F.col("n") / (r * s), 4).alias("perfo")))
+    asked = left.withColumnRenamed("obj_id", "target_id")
+    for name, spec in {"k closest of each": Spec("k_closest", k=K, exclude_self=False), "k farthest of each": Spec("k_farthest", k=K, exclude_self=False), "closest of each": Spec("closest", exclude_self=False), "farthest of each": Spec("farthest", exclude_self=False)}.items():
+        found = match(S, asked, spec, mode="kernel").measures.agg(F.round(F.avg("perfo"), 4).alias("perfo"))
+        out.append(found.select(F.lit(name).alias("join"), "perfo"))
+    result = out[0]
+    for rows in out[1:]:
+        result = result.unionByName(rows)
+    return result
