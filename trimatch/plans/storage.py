@@ -41,17 +41,31 @@ class Workspace:
     """A folder of written tables below the shared root, for one operator call.
 
     save() writes a DataFrame as Parquet and returns the table read back: the lineage ends there, so a lost executor only
-    repeats the work since the last save. drop() removes a table nobody reads any more. What is left is removed when the
-    application ends."""
+    repeats the work since the last save. drop() and free() remove tables nobody reads any more. What is left is removed when
+    the application ends."""
 
     def __init__(self, spark: SparkSession, label: str):
         self.spark = spark
         self.path = f"{shared_root(spark)}/{label}-{uuid.uuid4().hex[:12]}"
+        self.names: set[str] = set()
         _ROOTS.append((spark, self.path))
 
     def save(self, df: DataFrame, name: str) -> DataFrame:
+        self.names.add(name)
         df.write.mode("overwrite").parquet(f"{self.path}/{name}")
         return self.spark.read.schema(df.schema).parquet(f"{self.path}/{name}")
 
     def drop(self, name: str) -> None:
+        self.names.discard(name)
         _delete(self.spark, f"{self.path}/{name}")
+
+    def free(self, *names: str) -> None:
+        """Remove these tables, and let go of the shuffle files of finished jobs: Spark deletes them once the driver's garbage
+        collector finds that no plan holds them, which may otherwise come long after the job."""
+        for name in names:
+            self.drop(name)
+        self.spark.sparkContext._jvm.System.gc()
+
+    def free_all_but(self, *names: str) -> None:
+        """Remove every table saved here but these."""
+        self.free(*sorted(self.names - set(names)))
