@@ -190,13 +190,15 @@ def build_index(
     return ws.save(owned.mapInArrow(_own, INDEXED), "buckets"), directory
 
 
-def exact_dedup(docs: DataFrame, *, id_col: str = "doc_id", text: str = "text", bucket_bytes: int = BUCKET_BYTES, key_bits: int = 64) -> DataFrame:
+def exact_dedup(
+    docs: DataFrame, *, id_col: str = "doc_id", text: str = "text", bucket_bytes: int = BUCKET_BYTES, key_bits: int = 64, workspace: Workspace | None = None
+) -> DataFrame:
     """One row per input row: id_col, keep_id, group_size, kept, text_sha256 (of the normalised UTF-8 text).
 
     Of equal texts the row with most code points in the original text stays, then the one with the smallest id. Repeated ids
     are rows of their own; a repeat of the id that stays in the same group is kept once per row, as ids are all it goes by. A
     null id is the last choice. Extra columns don't matter; an empty table gives an empty result."""
-    index, _ = build_index(docs, id_col=id_col, text=text, bucket_bytes=bucket_bytes, key_bits=key_bits)
+    index, _ = build_index(docs, id_col=id_col, text=text, bucket_bytes=bucket_bytes, key_bits=key_bits, workspace=workspace)
     slim = index.drop("head")
     best = F.struct((-F.col("best_chars")).alias("c"), F.col("best_id").isNull().alias("u"), F.col("best_id").alias("id"))
     classes = slim.groupBy("key", "chain").agg(F.min(best).alias("best"), F.sum("n").alias("group_size"))
@@ -218,16 +220,20 @@ def drop_copies(docs: DataFrame, *, id_col: str = "doc_id", text: str = "text")
     """docs, all columns, with one row of each class of equal texts: the one that exact_dedup keeps. Rows with the same id are told
     apart by their text, equal rows by number."""
     ws = Workspace(docs.sparkSession, "exact-copies")
+    ws.free()
     keyed = with_key(docs, id_col=id_col, text=text).select("_id", "_th", F.col(text).cast("string").alias("t"))
     keyed = keyed.withColumn("k", F.xxhash64(F.col("_id").isNull(), "_id", "_th"))
-    member = exact_dedup(keyed, id_col="k", text="t").filter("group_size > 1").select("k", F.col("keep_id").alias("class")).distinct()
+    member = exact_dedup(keyed, id_col="k", text="t", workspace=ws).filter("group_size > 1").select("k", F.col("keep_id").alias("class")).distinct()
     chars = F.length(F.coalesce("t", F.lit("")))
     keys = keyed.groupBy("k", F.col("_id").alias("id"), F.col("_th").alias("th")).agg(F.max(chars).alias("chars"), F.count("*").alias("rows"))
     own = F.struct((-F.col("chars")).alias("c"), F.col("id").isNull().alias("u"), "id", "th").alias("own")
     # Only keys of classes of several rows are written; those alone stay as they are.
     members = ws.save(keys.join(member, "k").select("id", "th", "rows", "class", own), "members")
+    ws.free("buckets")
     best = members.groupBy("class").agg(F.min("own").alias("best"))
-    return apply_keys(docs, members.join(best, "class").select("id", "th", (F.col("own") == F.col("best")).alias("keep"), "rows"), ws, id_col=id_col, text=text)
+    kept = apply_keys(docs, members.join(best, "class").select("id", "th", (F.col("own") == F.col("best")).alias("keep"), "rows"), ws, id_col=id_col, text=text)
+    ws.free("members")
+    return kept
 
 
 def op8_exact_dedup(spark, sf_dir: str) -> DataFrame:

@@ -132,9 +132,11 @@ def sample_mixture(
 ) -> DataFrame:
     """The rows of docs that the mixture samples, all columns. Each row goes by its own cell, whatever other rows have its id."""
     ws = Workspace(docs.sparkSession, "mixing")
+    ws.free()
     parts = _parts(docs, text, source, lang)
     slim = ws.save(parts.select(*[F.col(f"_{d}").alias(d) for d in (*DIMENSIONS, "tokens")]), "tokens")
     cells = _cells(slim, ws, targets, sweeps, budget).select(*[F.col(d).alias(f"_{d}") for d in DIMENSIONS], F.col("probability").alias("_probability"))
+    ws.free_all_but("raked")
     return parts.join(cells, [f"_{d}" for d in DIMENSIONS]).filter(uniform(id_col, seed) < F.col("_probability")).select(*docs.columns)
 
 

@@ -178,9 +178,8 @@ def _score(model: Model, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Recor
         yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(model.score(_matrix(b.column(2))))], ["id", "th", "score"])
 
 
-def _scored(docs: DataFrame, labels: DataFrame, id_col: str, text: str, label: str, threshold: float) -> DataFrame:
+def _scored(docs: DataFrame, labels: DataFrame, ws: Workspace, id_col: str, text: str, label: str, threshold: float) -> DataFrame:
     """(id, th, score, predicted) for every row."""
-    ws = Workspace(docs.sparkSession, "quality")
     vectors = measured(docs, ws, id_col=id_col, text=text)
     scored = vectors.mapInArrow(partial(_score, fit(vectors, labels, ws, id_col=id_col, label=label)), "id long, th long, score double")
     return scored.withColumn("predicted", (F.col("score") >= threshold).cast("int"))
@@ -190,14 +189,16 @@ def score(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text: s
     """One row per input row: id_col, held_out (fold 0), score (0 to 1), predicted (1 if score >= threshold).
 
     A null text counts as empty and is scored like any other. Repeated ids each get their score. Empty table: empty result."""
-    scored = _scored(docs, labels, id_col, text, label, threshold)
+    scored = _scored(docs, labels, Workspace(docs.sparkSession, "quality"), id_col, text, label, threshold)
     return scored.select(F.col("id").alias(id_col), (fold("id") == 0).alias("held_out"), "score", "predicted")
 
 
 def drop_poor(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text: str = "text", label: str = "quality", threshold: float = 0.3) -> DataFrame:
     """The rows of docs that are predicted 1, all columns; rows with the same id are told apart by their text."""
-    poor = _scored(docs, labels, id_col, text, label, threshold).filter("predicted = 0").select("id", "th").distinct()
-    poor = Workspace(docs.sparkSession, "poor").save(poor, "keys")  # a table whose size Spark knows
+    ws = Workspace(docs.sparkSession, "quality")
+    poor = _scored(docs, labels, ws, id_col, text, label, threshold).filter("predicted = 0").select("id", "th").distinct()
+    poor = ws.save(poor, "poor")  # a table whose size Spark knows
+    ws.free_all_but("poor")
     return drop_rows(docs, poor, id_col=id_col, text=text)
 
 
