@@ -2,7 +2,7 @@
 
 1. Every text becomes a vector of STATISTICS, written once to the shared folder.
 2. Ridge regression on random Fourier features (an approximate Gaussian kernel): each partition sums its share of the normal
-   equations, the sums are added up row by row over the cluster, and the driver solves a system of fixed size.
+   equations, the sums are added up row by row over the cluster in two levels, and the driver solves a system of fixed size.
 3. A fold that the fit didn't see is scored, counted by score bins, and pooled to a non-decreasing step function, which
    maps raw scores to probabilities.
 
@@ -18,6 +18,7 @@ from operator import eq
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -34,6 +35,8 @@ RIDGE = 1e-3
 BINS = 2048
 LOWEST, HIGHEST = -0.5, 1.5
 SEED = 11
+#: Partitions whose sums are added up first, so that no task reads a row of every partition: 1 MB of them.
+SPAN = 512
 
 _BYTES = np.zeros((256, 8), dtype=np.int64)
 for _k, _set in enumerate((b"abcdefghijklmnopqrstuvwxyz", b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"0123456789", b" \t\n\r\x0b\x0c", b"\n", b".,;:?", b"!#$%&*<>{}[]=+~^_@\\/", b"|")):
@@ -106,7 +109,8 @@ def _normal_equations(model: Model, batches: Iterator[pa.RecordBatch]) -> Iterat
         y = np.asarray(b.column(1), dtype=np.float64)
         total = total + z.T @ np.hstack([z, y[:, None]])
     if np.ndim(total):
-        yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(total), dtype=np.int32)), _lists(total)], ["i", "v"])
+        span = np.full(len(total), TaskContext.get().partitionId() // SPAN, dtype=np.int32)
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(total), dtype=np.int32)), pa.array(span), _lists(total)], ["i", "span", "v"])
 
 
 def _add_up(table: pa.Table) -> pa.Table:
@@ -158,7 +162,8 @@ def fit(vectors: DataFrame, labels: DataFrame, ws: Workspace, *, id_col: str = "
     )
     if not moments["n"] or moments["y"] in (0.0, 1.0):
         return blank
-    sums = rows.filter("fold <> 1").select("x", "y").mapInArrow(partial(_normal_equations, blank), "i int, v array<double>")
+    sums = rows.filter("fold <> 1").select("x", "y").mapInArrow(partial(_normal_equations, blank), "i int, span int, v array<double>")
+    sums = sums.groupBy("i", "span").applyInArrow(_add_up, "i int, v array<double>")
     sums = sorted(sums.groupBy("i").applyInArrow(_add_up, "i int, v array<double>").collect())
     if not sums:
         return blank
