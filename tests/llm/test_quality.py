@@ -2,7 +2,8 @@ import zlib
 
 import numpy as np
 
-from trimatch.llm.quality import STATISTICS, drop_poor, op6_quality_classifier, pooled, score, statistics
+from trimatch.llm.quality import RIDGE, STATISTICS, drop_poor, fit, op6_quality_classifier, pooled, score, statistics
+from trimatch.plans.storage import Workspace
 
 
 def auc(pairs):
@@ -57,3 +58,17 @@ def test_defined_cases(spark):
     assert sum(got[i] == i % 2 for i in got) >= 55
     assert drop_poor(many, some).columns == many.columns
     assert score(docs.limit(0), some).count() == 0
+
+
+def test_summed_equations_equal_a_direct_fit(spark):
+    rng = np.random.default_rng(3)
+    x = rng.normal(size=(400, len(STATISTICS)))
+    y = (x[:, 0] + x[:, 1] > 0).astype(int)
+    ids = np.arange(400)
+    vectors = spark.createDataFrame([(int(i), 0, v.tolist()) for i, v in zip(ids, x, strict=True)], "id long, th long, x array<double>").repartition(7)
+    labels = spark.createDataFrame([(int(i), int(k)) for i, k in zip(ids, y, strict=True)], "doc_id long, quality int")
+    model = fit(vectors, labels, Workspace(spark, "direct-fit"))
+    folds = np.array([zlib.crc32(str(i).encode()) % 5 for i in ids])
+    assert np.allclose(model.mean, x[folds != 0].mean(0)) and np.allclose(model.spread, x[folds != 0].std(0))
+    z, t = model.lift(x[folds > 1]), y[folds > 1]
+    assert np.allclose(model.weights, np.linalg.solve(z.T @ z + RIDGE * len(z) / 100 * np.eye(z.shape[1]), z.T @ t), atol=1e-6)
