@@ -20,11 +20,13 @@ from pyspark.sql import functions as F
 MAX_RULES = 200_000
 
 STRICT = ("adult", "casino", "escort", "hentai", "malware", "phishing", "porn", "viagra", "warez", "xxx")
+#: 2: seldom in a harmless url; 1: common in those too. None reaches the threshold by itself.
 SOFT = {
-    "ads": 1, "bet": 1, "bets": 1, "betting": 1, "bonus": 1, "cheap": 1, "click": 1, "crack": 1, "dating": 1, "deals": 1, "diet": 1,
-    "farm": 1, "free": 1, "jackpot": 1, "keygen": 1, "loans": 1, "nude": 1, "pharmacy": 1, "pills": 1, "poker": 1, "replica": 1,
-    "sexy": 1, "slots": 1, "spam": 1, "torrent": 1, "track": 1, "win": 1, "winner": 1,
+    "ads": 2, "bet": 1, "bets": 2, "betting": 2, "bonus": 1, "cheap": 1, "click": 1, "crack": 2, "dating": 2, "deals": 1, "diet": 1,
+    "farm": 1, "free": 1, "jackpot": 2, "keygen": 2, "loans": 1, "nude": 2, "pharmacy": 1, "pills": 2, "poker": 2, "replica": 2,
+    "sexy": 2, "slots": 2, "spam": 2, "torrent": 2, "track": 1, "win": 1, "winner": 1,
 }
+THRESHOLD = 3
 
 
 @dataclass(frozen=True)
@@ -42,7 +44,7 @@ class Rule:
 class Vocabulary:
     strict: tuple[str, ...] = STRICT
     soft: dict[str, int] = field(default_factory=lambda: dict(SOFT))
-    threshold: int = 2
+    threshold: int = THRESHOLD
 
     def automaton(self) -> ahocorasick.Automaton:
         found = ahocorasick.Automaton()
@@ -104,23 +106,24 @@ def hits(text: str, automaton: ahocorasick.Automaton) -> tuple[set[str], set[str
     return strict, soft
 
 
-OUT = "host string, path string, rule string, verdict string, strict_terms array<string>, soft_terms array<string>"
+OUT = "host string, path string, rule string, verdict string, strict_terms array<string>, soft_terms array<string>, soft_weight long"
 
 
 def _judge(rules: tuple[Rule, ...], vocabulary: Vocabulary, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     book, automaton = RuleBook(rules), vocabulary.automaton()
     for b in batches:
-        out: list[list] = [[], [], [], []]
+        out: list[list] = [[], [], [], [], []]
         for url, host, path in zip(*(c.to_pylist() for c in b.columns[1:4]), strict=True):
             rule = book.find(host, path)
             strict, soft = hits((url or "").lower(), automaton)
-            bad = bool(strict) or sum(vocabulary.soft[t] for t in soft) >= vocabulary.threshold
-            for column, x in zip(out, (rule and rule.name, rule.action if rule else "block" if bad else "allow", sorted(strict), sorted(soft)), strict=True):
+            weight = sum(vocabulary.soft[t] for t in soft)
+            bad = bool(strict) or weight >= vocabulary.threshold
+            for column, x in zip(out, (rule and rule.name, rule.action if rule else "block" if bad else "allow", sorted(strict), sorted(soft), weight), strict=True):
                 column.append(x)
         terms = pa.list_(pa.string())
         yield pa.RecordBatch.from_arrays(
-            [b.column(0), b.column(2), b.column(3), pa.array(out[0], pa.string()), pa.array(out[1], pa.string()), pa.array(out[2], terms), pa.array(out[3], terms)],
-            ["id", "host", "path", "rule", "verdict", "strict_terms", "soft_terms"],
+            [b.column(0), b.column(2), b.column(3), pa.array(out[0], pa.string()), pa.array(out[1], pa.string()), pa.array(out[2], terms), pa.array(out[3], terms), pa.array(out[4], pa.int64())],
+            ["id", "host", "path", "rule", "verdict", "strict_terms", "soft_terms", "soft_weight"],
         )
 
 
@@ -139,7 +142,7 @@ def judge_urls(
 
 def op2_url_filter(spark, sf_dir: str) -> DataFrame:
     found = judge_urls(spark.read.parquet(f"{sf_dir}/pages.parquet"))
-    return found.select("page_id", "host", "path", "rule", "verdict", F.size("strict_terms").alias("strict_hits"), F.size("soft_terms").alias("soft_hits"))
+    return found.select("page_id", "host", "path", "rule", "verdict", F.size("strict_terms").alias("strict_hits"), F.size("soft_terms").alias("soft_hits"), "soft_weight")
 
 
 def _oracle() -> str:
@@ -157,11 +160,13 @@ WITH p AS (
          CASE WHEN has THEN regexp_extract(rest, '^[^/?#]*([^?#]*)', 1) ELSE '' END AS path
   FROM p
 ), r AS (
-  SELECT *, CASE {names} END AS rule, {' + '.join(map(term, STRICT))} AS strict_hits, {' + '.join(map(term, SOFT))} AS soft_hits FROM h
+  SELECT *, CASE {names} END AS rule, {' + '.join(map(term, STRICT))} AS strict_hits, {' + '.join(map(term, SOFT))} AS soft_hits,
+         {' + '.join(f"{w} * {term(t)}" for t, w in SOFT.items())} AS soft_weight
+  FROM h
 )
 SELECT page_id, host, path, rule,
-       CASE {actions} WHEN strict_hits > 0 OR soft_hits >= 2 THEN 'block' ELSE 'allow' END AS verdict,
-       CAST(strict_hits AS INT) AS strict_hits, CAST(soft_hits AS INT) AS soft_hits
+       CASE {actions} WHEN strict_hits > 0 OR soft_weight >= {THRESHOLD} THEN 'block' ELSE 'allow' END AS verdict,
+       CAST(strict_hits AS INT) AS strict_hits, CAST(soft_hits AS INT) AS soft_hits, CAST(soft_weight AS BIGINT) AS soft_weight
 FROM r
 """
 
