@@ -72,3 +72,9 @@ def test_summed_equations_equal_a_direct_fit(spark):
     assert np.allclose(model.mean, x[folds != 0].mean(0)) and np.allclose(model.spread, x[folds != 0].std(0))
     z, t = model.lift(x[folds > 1]), y[folds > 1]
     assert np.allclose(model.weights, np.linalg.solve(z.T @ z + RIDGE * len(z) / 100 * np.eye(z.shape[1]), z.T @ t), atol=1e-6)
+
+
+def test_dropping_poor_documents_exchanges_none(spark):
+    sf = "/root/testdata/sf0.001"
+    df = drop_poor(spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet"))
+    assert "Exchange" not in df._jdf.queryExecution().executedPlan().toString()

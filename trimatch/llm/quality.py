@@ -23,7 +23,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from trimatch.llm.batches import slices
-from trimatch.llm.rows import drop_rows, with_key
+from trimatch.llm.rows import with_key
 from trimatch.plans.storage import Workspace
 
 STATISTICS = (
@@ -198,13 +198,20 @@ def score(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text: s
     return scored.select(F.col("id").alias(id_col), (fold("id") == 0).alias("held_out"), "score", "predicted")
 
 
+def _kept(model: Model, at: int, threshold: float, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The rows whose text (column `at`) is predicted 1."""
+    for b in slices(batches):
+        x = np.array([statistics(t or "") for t in b.column(at).cast(pa.string()).to_pylist()], dtype=np.float64).reshape(-1, len(STATISTICS))
+        yield b.filter(pa.array(model.score(x) >= threshold))
+
+
 def drop_poor(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text: str = "text", label: str = "quality", threshold: float = 0.3) -> DataFrame:
-    """The rows of docs that are predicted 1, all columns; rows with the same id are told apart by their text."""
+    """The rows of docs that are predicted 1, all columns. The fit reads the statistics of every row; then each row is scored where it lies
+    and goes on or not, so that no document is exchanged."""
     ws = Workspace(docs.sparkSession, "quality")
-    poor = _scored(docs, labels, ws, id_col, text, label, threshold).filter("predicted = 0").select("id", "th").distinct()
-    poor = ws.save(poor, "poor")  # a table whose size Spark knows
-    ws.free_all_but("poor")
-    return drop_rows(docs, poor, id_col=id_col, text=text)
+    model = fit(measured(docs, ws, id_col=id_col, text=text), labels, ws, id_col=id_col, label=label)
+    ws.free_all_but()
+    return docs.mapInArrow(partial(_kept, model, docs.columns.index(text), threshold), docs.schema)
 
 
 def op6_quality_classifier(spark, sf_dir: str) -> DataFrame:

@@ -39,12 +39,6 @@ def apply_keys(docs: DataFrame, keys: DataFrame, ws: Workspace, *, id_col: str =
     return kept.unionByName(once.select(*docs.columns))
 
 
-def drop_rows(docs: DataFrame, gone: DataFrame, *, id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """The rows of docs whose key is not in gone (id, th), all columns."""
-    rows = _plain(with_key(docs, id_col=id_col, text=text), "_id", "_th")
-    return rows.join(_plain(gone, "id", "th").select(*KEY), KEY, "left_anti").select(*docs.columns)
-
-
 def matching(docs: DataFrame, asked: DataFrame, *, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """(node, text) of the rows whose key is in asked (node, id, th); equal rows come several times."""
     slim = docs.select(F.col(id_col), F.col(text))
