@@ -54,9 +54,9 @@ def test_turns_and_farthest_forms_go_by_blocks(spark, sf, monkeypatch):
     seen = []
     real = query.match
     monkeypatch.setattr(query, "match", lambda *a, **b: seen.append(b["mode"]) or real(*a, **b))
-    for name in ("farthest_word_forms", "k_farthest_word_forms"):
+    for name in ("closest_turns", "beyond_turns", "farthest_word_forms", "k_farthest_word_forms"):
         catalog.QUERIES[name](spark, sf)
-    assert seen == ["edits"] * 2
+    assert seen == ["edits"] * 4
 
 
 def test_other_metrics_are_refused(spark):
