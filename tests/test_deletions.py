@@ -57,6 +57,6 @@ def test_near_word_forms_go_by_deletions(spark, sf, monkeypatch):
     seen = []
     real = query.match
     monkeypatch.setattr(query, "match", lambda *a, **b: seen.append(b["mode"]) or real(*a, **b))
-    for name in ("within_word_forms",):
+    for name in ("closest_word_forms", "within_word_forms"):
         catalog.QUERIES[name](spark, sf)
-    assert seen == ["deletions"]
+    assert seen == ["deletions"] * 2
