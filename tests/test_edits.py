@@ -77,3 +77,14 @@ def test_bounds_tighten_within_a_block(kind):
         d = [(m.edit_distance(found[t], x) * (1 if spec.near else -1), i) for i, x in enumerate(found) if i != t]
         assert list(zip(b.dist * (1 if spec.near else -1), b.ids, strict=True)) == sorted(d)[:3]
     assert lot.paid.max() < 1400 or not spec.near
+
+
+def test_urls_within_a_radius_go_by_blocks(spark, monkeypatch):
+    seen = []
+    real = query.match
+    monkeypatch.setattr(query, "match", lambda *a, **b: seen.append(b["mode"]) or real(*a, **b))
+    found = catalog.QUERIES["within_urls"](spark, "/root/testdata/sf0.01")
+    assert seen == ["edits"]
+    rows = spark.read.parquet("/root/testdata/sf0.01/pages.parquet").select("page_id", "url").collect()
+    want = {(t.page_id, o.page_id, d) for t in rows if t.page_id % 25 == 0 for o in rows if o is not t and (d := m.edit_distance(t.url, o.url)) < 10}
+    assert {tuple(r) for r in found.collect()} == want and len(want) == 105
