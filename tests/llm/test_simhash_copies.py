@@ -4,6 +4,7 @@ import corpus_pipeline
 
 from trimatch.llm import simhash_copies
 from trimatch.llm.simhash_copies import drop_near_copies, word_prints
+from trimatch.plans.storage import Workspace
 
 
 def shingles(t):
@@ -53,6 +54,39 @@ def test_null_and_repeated_ids_are_told_apart_by_their_text(spark):
     assert got == [(False, 5, a), (False, 5, b), (False, 6, " "), (True, 0, "only here")]
 
 
+def test_the_pairs_of_a_large_group_grow_with_its_links(spark, monkeypatch):
+    """200 texts with equal fingerprints, few of them similar enough: all of their pairs used to be compared."""
+    rng = random.Random(11)
+    base = [f"word{i}" if i % 2 else f"w{i}" for i in range(160)]
+
+    def edited(w, count):  # short words don't enter the fingerprints
+        w = list(w)
+        for i in rng.sample(range(0, len(w), 2), count):
+            w[i] = f"{rng.randrange(36**3):x}"[:4]
+        return w
+
+    copies = [edited(base, rng.randrange(2, 9)) for _ in range(150)]
+    rows = [(i, " ".join(w)) for i, w in enumerate(copies + [edited(w, 2) for w in copies[:50]])]
+    assert len({word_prints(t).tobytes() for _, t in rows}) == 1
+    sets = [shingles(t) for _, t in rows]
+    links = [(i, j) for i in range(200) for j in range(i) if 5 * len(sets[i] & sets[j]) >= 4 * len(sets[i] | sets[j])]
+    root = list(range(200))
+    for i, j in links:
+        x, y = root[i], root[j]
+        root = [min(x, y) if r in (x, y) else r for r in root]
+    made = {}
+    save = Workspace.save
+
+    def counted(ws, df, name):
+        made[name] = (out := save(ws, df, name)).count()
+        return out
+
+    monkeypatch.setattr(Workspace, "save", counted)
+    got = drop_near_copies(spark.createDataFrame(rows, "doc_id long, text string"))
+    assert sorted(r.doc_id for r in got.collect()) == sorted(set(root)) and 20 < len(set(root)) < 180
+    assert made["pairs"] <= 2 * len(rows)
+
+
 def test_the_pipeline_finds_near_copies_by_fingerprint(spark, monkeypatch):
     seen = []
     real = simhash_copies.links
