@@ -47,7 +47,7 @@ def test_what_is_no_line_is_refused(space):
             query.match(own, t, spec, mode="line")
 
 
-@pytest.mark.parametrize("name", ["beyond_order_line"])
+@pytest.mark.parametrize("name", ["beyond_order_line", "within_event_line"])
 def test_scratch_holds_targets_and_no_pairs(spark, sf, name, monkeypatch):
     """Distinct values make as many pairs of classes as there are answers: none may be written."""
     saved, real = [], Workspace.save
