@@ -88,3 +88,23 @@ def test_urls_within_a_radius_go_by_blocks(spark, monkeypatch):
     rows = spark.read.parquet("/root/testdata/sf0.01/pages.parquet").select("page_id", "url").collect()
     want = {(t.page_id, o.page_id, d) for t in rows if t.page_id % 25 == 0 for o in rows if o is not t and (d := m.edit_distance(t.url, o.url)) < 10}
     assert {tuple(r) for r in found.collect()} == want and len(want) == 105
+
+
+def test_slices_of_texts_equal_single_tables(monkeypatch):
+    """Blocks of long strings by antidiagonals: whole, in part, in any order, with bits that are dropped and made again."""
+    import trimatch.functions.edits as f
+
+    for name, value in {"SLICE": 70, "LEAST": 8, "LONG": 5, "PLANES": 9_000}.items():
+        monkeypatch.setattr(f, name, value)
+    used, real = [], f._diagonals
+    monkeypatch.setattr(f, "_diagonals", lambda *a: used.append(1) or real(*a))
+    found = strings(300, [0, 1, 30, 63, 64, 65, 90, 130], seed=4)
+    asked = [*strings(12, [5, 64, 100, 131], seed=5), "zzzzzzzz", "é" * 70]
+    texts = Texts(found, np.unique(codes_of(asked)[0]))
+    every = np.random.default_rng(1).permutation(300)
+    for p in asked:
+        true = np.array([m.edit_distance(p, x) for x in found])
+        assert distances(p, texts).tolist() == true.tolist()
+        for some in (every, every[:200], every[every < 150], np.delete(np.arange(300), 17), np.array([3])):
+            assert distances(p, texts, some).tolist() == true[some].tolist()
+    assert used
